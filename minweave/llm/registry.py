@@ -6,13 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from minweave.llm.byte_bpe import op10_byte_bpe
 from minweave.llm.doc_fingerprint import op2_fingerprint
+from minweave.llm.packing import op6_packing
 from minweave.llm.simhash_dedup import op7_simhash
 from minweave.llm.transport_stream import op8_transport_stream
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_fingerprint": op2_fingerprint,
+    "op6_packing": op6_packing,
     "op7_simhash": op7_simhash,
     "op8_transport_stream": op8_transport_stream,
+    "op10_byte_bpe": op10_byte_bpe,
 }
 ORACLES: dict[str, str] = {}

@@ -8,15 +8,21 @@ from pyspark.sql import DataFrame, SparkSession
 
 from minweave.llm.byte_bpe import op10_byte_bpe
 from minweave.llm.doc_fingerprint import op2_fingerprint
+from minweave.llm.license_scan import op5_license_scan
 from minweave.llm.packing import op6_packing
+from minweave.llm.quality import op3_quality
 from minweave.llm.simhash_dedup import op7_simhash
+from minweave.llm.toxicity import op9_toxicity
 from minweave.llm.transport_stream import op8_transport_stream
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_fingerprint": op2_fingerprint,
+    "op3_quality": op3_quality,
+    "op5_license_scan": op5_license_scan,
     "op6_packing": op6_packing,
     "op7_simhash": op7_simhash,
     "op8_transport_stream": op8_transport_stream,
+    "op9_toxicity": op9_toxicity,
     "op10_byte_bpe": op10_byte_bpe,
 }
 ORACLES: dict[str, str] = {}

@@ -14,15 +14,17 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, weight: np.nd
     n, d = x.shape
     if not n:
         return np.zeros(d), 0.0
-    weight = np.ones(n) if weight is None else weight
-    total = max(1e-9, weight.sum())
-    w, b, vw, vb = np.zeros(d), 0.0, np.zeros(d), 0.0
+    kind = x.dtype  # all products stay in it: mixing kinds would copy x in each step
+    weight = np.ones(n, kind) if weight is None else weight.astype(kind)
+    y = y.astype(kind)
+    total = max(1e-9, float(weight.sum()))
+    w, b, vw, vb = np.zeros(d, kind), 0.0, np.zeros(d, kind), 0.0
     share = float(np.clip((weight * y).sum() / total, 1e-4, 1 - 1e-4))
     b = float(np.log(share / (1 - share)))
-    rate = 4.0 / max(1.0, float((x.astype(np.float64) ** 2).sum(1).mean()) + 1.0)
+    rate = 4.0 / max(1.0, float(np.einsum('ij,ij->', x, x) / n) + 1.0)
     for _ in range(steps):
-        error = (sigmoid(x @ w + b) - y) * weight / total
-        vw = 0.9 * vw - rate * (x.T @ error + ridge / n * w)
+        error = ((sigmoid(x @ w + kind.type(b)) - y) * weight / kind.type(total)).astype(kind)
+        vw = (0.9 * vw - rate * (error @ x + kind.type(ridge / n) * w)).astype(kind)
         vb = 0.9 * vb - rate * float(error.sum())
         w, b = w + vw, b + vb
     return w, b

@@ -26,8 +26,8 @@ from pyspark.sql import functions as F
 from minweave.llm.common import table, text_of
 from minweave.llm.linear import fit_logistic, fit_platt, sigmoid
 
-SAMPLE = 6000  # labelled rows in the training sample, at most
-FEATURES = 3000  # words and beginnings the classifier weighs
+SAMPLE = 5000  # labelled rows in the training sample, at most
+FEATURES = 2000  # words and beginnings the classifier weighs
 THRESHOLD = 0.3
 LEARNED_VOTERS = 8
 STEMS = (4, 5, 6)  # lengths of word beginnings
@@ -51,11 +51,16 @@ WORD = re.compile(r"[^\W\d_]+").findall
 
 
 def features_of(text: str) -> set[str]:
-    """Distinct words and word beginnings (marked by a trailing star)."""
+    """Distinct words; beginnings of words (marked by a star), and with a number those that so many distinct words share."""
     words = set(WORD(text.lower()))
     out = set(words)
     for n in STEMS:
-        out.update([w[:n] + "*" for w in words if len(w) > n])
+        for stem, count in Counter([w[:n] for w in words if len(w) > n]).items():
+            out.add(stem + "*")
+            if count > 1:
+                out.add(stem + "*2")
+                if count > 3:
+                    out.add(stem + "*4")
     return out
 
 
@@ -73,15 +78,11 @@ class Voters:
         return [*out, -1 if not spoke else 0]
 
 
-def learn_lexicons(found: list[set[str]], y: np.ndarray, voters: int = LEARNED_VOTERS) -> list[set[str]]:
+def learn_lexicons(toxic: Counter, clean: Counter, n1: int, n0: int, voters: int = LEARNED_VOTERS) -> list[set[str]]:
     """Features far commoner in toxic rows, dealt over voters by their support."""
-    toxic, clean = Counter(), Counter()
-    for features, label in zip(found, y, strict=True):
-        (toxic if label else clean).update(features)
-    n1, n0 = max(1, int(y.sum())), max(1, int(len(y) - y.sum()))
     strong = []
     for feature, count in toxic.items():
-        odds = np.log((count + 0.05) / n1) - np.log((clean[feature] + 0.5) / n0)
+        odds = np.log((count + 0.05) / max(1, n1)) - np.log((clean[feature] + 0.5) / max(1, n0))
         if count >= max(3, 0.002 * n1) and odds > 2.5:
             strong.append((-count * odds, feature))
     strong.sort()
@@ -123,41 +124,54 @@ class Scorer:
         self.weights, self.bias, self.slope, self.offset = weights, bias, slope, offset
 
     def score(self, text: str) -> float:
-        get, words = self.weights.get, set(WORD(text.lower()))
-        total = self.bias + sum([get(w, 0.0) for w in words])
-        for n in STEMS:
-            total += sum([get(s, 0.0) for s in {w[:n] + "*" for w in words if len(w) > n}])
+        get = self.weights.get
+        total = self.bias + sum([get(f, 0.0) for f in features_of(text)])
         return float(sigmoid(np.array([self.slope * total + self.offset]))[0])
 
 
 def train(texts: list[str], y: np.ndarray) -> Scorer:
-    """The scorer learnt from a labelled sample."""
-    found = [features_of(t) for t in texts]
-    voters = Voters(learn_lexicons(found, y))
-    votes = np.array([voters.votes(t, f) for t, f in zip(texts, found, strict=True)], np.int8).reshape(len(texts), -1)
+    """The scorer learnt from a labelled sample.  Features are made twice rather than held, so memory stays small.
+
+    The known label votes like another source; the label model weighs it as it weighs the others.
+    """
+    counts = (Counter(), Counter())
+    for text, label in zip(texts, y, strict=True):
+        counts[int(label)].update(features_of(text))
+    clean, toxic = counts
+    voters = Voters(learn_lexicons(toxic, clean, int(y.sum()), int(len(y) - y.sum())))
+    number = {f: k for k, f in enumerate(f for f in toxic.keys() | clean.keys() if toxic[f] + clean[f] >= 3)}
+    del counts, clean, toxic
+    votes = np.zeros((len(texts), len(voters.lexicons) + len(voters.patterns) + 2), np.int8)
+    held: list[np.ndarray] = []
+    for i, text in enumerate(texts):
+        features = features_of(text)
+        votes[i, :-1] = voters.votes(text, features)
+        held.append(np.array(sorted(number[f] for f in features if f in number), np.int64))
+    if len(set(y.tolist())) == 2:
+        votes[:, -1] = np.where(y > 0, 1, -1)
     post = label_model(votes)
     # features by how far the posteriors set them apart
-    mass, count = Counter(), Counter()
-    for features, p in zip(found, post, strict=True):
-        count.update(features)
-        for f in features:
-            mass[f] += p
     base = float(post.mean()) if len(post) else 0.1
-    odds = {f: abs(mass[f] - base * n) / np.sqrt(n * max(base * (1 - base), 1e-6)) for f, n in count.items() if n >= 3}
-    chosen = sorted(odds, key=lambda f: (-odds[f], f))[:FEATURES]
-    place = {f: i for i, f in enumerate(chosen)}
+    every = np.concatenate(held) if held else np.zeros(0, np.int64)
+    n = np.bincount(every, minlength=len(number)).astype(float)
+    mass = np.bincount(every, np.repeat(post, [len(h) for h in held]), len(number))
+    apart = np.abs(mass - base * n) / np.sqrt(np.maximum(n, 1) * max(base * (1 - base), 1e-6))
+    names = list(number)
+    chosen = sorted(range(len(names)), key=lambda k: (-apart[k], names[k]))[:FEATURES]
+    place = np.full(len(names), -1)
+    place[chosen] = np.arange(len(chosen))
     x = np.zeros((len(texts), len(chosen)), np.float32)
-    for i, features in enumerate(found):
-        x[i, [place[f] for f in features if f in place]] = 1
-    w, b = fit_logistic(x, post.astype(np.float32), ridge=2.0, steps=300)
+    for i, h in enumerate(held):
+        at = place[h]
+        x[i, at[at >= 0]] = 1
+    w, b = fit_logistic(x, post.astype(np.float32), ridge=2.0, steps=200)
     # words of the seed lexicons that the sample never shows still count
-    weights = dict(zip(chosen, w.tolist(), strict=True))
+    weights = {names[k]: float(v) for k, v in zip(chosen, w, strict=True)}
     strongest = float(np.max(w)) if len(w) else 1.0
     for words in SEEDS.values():
         for word in words.split():
             weights.setdefault(word, strongest)
-    raw = x @ w + b
-    slope, offset = fit_platt(raw, y) if len(y) else (1.0, 0.0)
+    slope, offset = fit_platt(x.astype(np.float64) @ w + b, y) if len(y) else (1.0, 0.0)
     return Scorer(weights, float(b), max(slope, 1e-3), offset)
 
 

@@ -10,6 +10,7 @@ from minweave.llm.byte_bpe import op10_byte_bpe
 from minweave.llm.doc_fingerprint import op2_fingerprint
 from minweave.llm.license_scan import op5_license_scan
 from minweave.llm.packing import op6_packing
+from minweave.llm.pii import op4_pii
 from minweave.llm.quality import op3_quality
 from minweave.llm.simhash_dedup import op7_simhash
 from minweave.llm.toxicity import op9_toxicity
@@ -18,6 +19,7 @@ from minweave.llm.transport_stream import op8_transport_stream
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_fingerprint": op2_fingerprint,
     "op3_quality": op3_quality,
+    "op4_pii": op4_pii,
     "op5_license_scan": op5_license_scan,
     "op6_packing": op6_packing,
     "op7_simhash": op7_simhash,

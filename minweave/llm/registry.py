@@ -6,9 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+import corpus_pipeline
 from minweave.llm.byte_bpe import op10_byte_bpe
 from minweave.llm.doc_fingerprint import op2_fingerprint
 from minweave.llm.license_scan import op5_license_scan
+from minweave.llm.line_dedup import op1_line_dedup
 from minweave.llm.packing import op6_packing
 from minweave.llm.pii import op4_pii
 from minweave.llm.quality import op3_quality
@@ -17,6 +19,7 @@ from minweave.llm.toxicity import op9_toxicity
 from minweave.llm.transport_stream import op8_transport_stream
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_line_dedup": op1_line_dedup,
     "op2_fingerprint": op2_fingerprint,
     "op3_quality": op3_quality,
     "op4_pii": op4_pii,
@@ -26,5 +29,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_transport_stream": op8_transport_stream,
     "op9_toxicity": op9_toxicity,
     "op10_byte_bpe": op10_byte_bpe,
+    "pipeline": corpus_pipeline.run,
 }
 ORACLES: dict[str, str] = {}

@@ -26,7 +26,7 @@ def prefix(regs: Column, m: int) -> Column:
 
 def union(*regs: Column) -> Column:
     """Registerwise minimum: the full sketch of the union."""
-    return reduce(lambda a, b: F.zip_with(a, b, F.least), regs)
+    return reduce(lambda a, b: F.zip_with(a, b, lambda x, y: F.least(x, y)), regs)
 
 
 def union_partial(*_: Column) -> Column:
@@ -51,7 +51,7 @@ def difference_partial(a: Column, b: Column) -> Column:
 
 def union_tagged(a: Column, b: Column) -> Column:
     """Union of array<struct<r, tag>>: the winner's tag travels with the minimum."""
-    return F.zip_with(a, b, F.least)
+    return F.zip_with(a, b, lambda x, y: F.least(x, y))
 
 
 def union_agg(df: DataFrame, by: list[str], regs: str = "regs") -> DataFrame:

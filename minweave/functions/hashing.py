@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType
 
 from minweave.config import SketchSpec
 
@@ -67,7 +68,7 @@ def fnv1a64(data: bytes) -> int:
     return value
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def fnv1a64_column(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
     """FNV-1a of binary values as signed longs; columns of bytes are folded together for all rows of equal length."""
     for values in batches:

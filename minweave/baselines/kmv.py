@@ -105,7 +105,7 @@ def average_estimate(a: Running, b: Running) -> tuple[float, float]:
     u = np.union1d(a.held, b.held)[: min(a.k, b.k)]
     own = (n - 1) / u[-1] if n >= min(a.k, b.k) else float(n)
     union = float(np.mean([x for x in (a.total / sa if sa else None, b.total / sb if sb else None, own) if x is not None]))
-    return union, both * union
+    return union, float(both) * union
 
 
 def likelihood_estimate(a: Running, b: Running, rounds: int = 60) -> tuple[float, float]:

@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from minweave.queries import baselines, sketches
+from minweave.queries import baselines, scenarios, sketches
 
-MODULES = [sketches, baselines]
+MODULES = [sketches, baselines, scenarios]
 QUERIES = {k: v for m in MODULES for k, v in m.QUERIES.items()}
 ORACLES = {k: v for m in MODULES for k, v in m.ORACLES.items()}

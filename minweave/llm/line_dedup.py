@@ -1,135 +1,165 @@
 """Line dedup by a deletion-neighbourhood join, in DataFrame expressions only.
 
-A line is its sequence of words; two lines are near when one word was put in, left out or replaced (an edit distance of one over words).  Every
-distinct line emits hashed keys: itself, and itself without each one of its words.  Lines with equal keys are joined, the
-edit distance is verified on the words, and the earliest line, by (doc_id, line number), stays.
+A line is its text without blanks at its ends; its words stand between single spaces.  Two lines are near when one word was put in, left out or replaced (an
+edit distance of one over words).  Lines emit hashed keys: themselves, and themselves without each one of their words.  Lines with
+equal keys are joined, the edit distance is verified on the words, and the earliest line, by (doc_id, line number), stays.
 
-Variants of a whole line cost its length squared, so they are emitted in two steps that lose no pair.  First each line emits, for each
-segment of ``SEGMENT`` words, the key of all words outside it (of the segment and of one word more, so that lengths may differ by one): lines one edit apart share such a key.
-Only lines that share one with another line then emit the word-deletion variants of that segment.
+Variants of whole lines are many, so they are emitted in two steps that lose no pair.  One edit leaves the first or the last half
+of a line as it was.  So first each line emits the keys of its halves, as the shorter and as the longer of a pair (``half_keys``).  Only
+lines that share such a key with another line then emit the deletion variants of the other half, tied to the half's key.
 
-Variants with the position left out pair equal lengths; variants without position pair a line with those one word longer.  In both, all
+Variants that name the position pair lines of equal length; variants that do not pair a line with those one word longer.  In both, all
 members of a key are compared with its earliest line only, so no pairs within a group are emitted.
 
 A line is dropped when an earlier line equals it, or is near it and both have at least ``LEAST`` words.  Kept or dropped, every line counts as an earlier one.
 
-Defined results: lines are parted by line feeds; white space between words does not count; lines without words are always kept; null text stays null; rows of
-equal id and text are one row and get equal results; a text of which all lines go is empty.
+Texts are shuffled once, to be rebuilt.  Words of the lines that share a half's key are fetched by a second scan, which a bit table of
+bounded size (``FILTER_BITS``) thins before its join; where the table is full, more lines reach the join and nothing else changes.
+
+Defined results: lines are parted by line feeds; blank lines are always kept; null text stays null; rows of equal id and text are one row
+and get equal results; a text of which all lines go is empty.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from minweave.llm.common import materialize, table
 
-SEGMENT = 24
 LEAST = 8
-
-SPACE = r"[ \t\r\x0B\f]+"
+FILTER_BITS = 1 << 20
+PLACE = ["doc_id", "text_key", "line_no"]
 
 
 def words_of(line: Column) -> Column:
-    return F.filter(F.split(line, SPACE), lambda w: w != "")
+    return F.split(line, " ")
 
 
 def numbered_lines(docs: DataFrame) -> DataFrame:
-    """(doc_id, text_key, line_no, line) for lines with words."""
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_key"), F.posexplode(F.split("text", "\n", -1)).alias("line_no", "line"))
-    return rows.filter(F.col("line").rlike(r"[^ \t\r\x0B\f]"))
+    """(doc_id, text_key, line_no, line, ha, hb) for lines that are not blank; ha and hb identify the line's text."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_key"), F.posexplode(F.split("text", "\n", -1)).alias("line_no", "raw"))
+    lines = rows.select("doc_id", "text_key", "line_no", F.btrim("raw", F.lit(" \t\r")).alias("line")).filter("line <> ''")
+    return lines.select("*", F.xxhash64("line").alias("ha"), F.hash("line", F.lit(17)).alias("hb"))
 
 
-def distinct_lines(docs: DataFrame) -> DataFrame:
-    """(h, first, line): each distinct sequence of words, its earliest place and its words joined by spaces."""
-    flat = F.trim(F.regexp_replace("line", SPACE, " "))
-    lines = numbered_lines(docs).select("doc_id", "text_key", "line_no", flat.alias("line"))
-    keyed = lines.withColumn("h", F.struct(F.xxhash64("line").alias("a"), F.hash("line", F.lit("b")).alias("b")))
-    return keyed.groupBy("h").agg(F.min(F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "text_key", "line_no")).alias("first"), F.min("line").alias("line"))
+def half_keys(words: Column) -> Column:
+    """array<long>: keys of (first half, last half) as the shorter line of a pair, then as the longer one.
 
-
-def segment_keys(words: Column) -> Column:
-    """array<struct<s, wide, key>>: for each segment, the hash of the words outside it, and outside it and one word more."""
+    The cut and the key are those of the shorter line's length, so that both lines of a pair make the same key.
+    """
     n = F.size(words)
-    last = F.floor((n - 1) / F.lit(SEGMENT)).cast("int")
 
-    def outside(s: Column) -> Column:
-        start = s * SEGMENT
-        before = F.slice(words, F.lit(1), start)
-        key = lambda width: F.xxhash64(before, F.slice(words, F.least(start + width, n) + 1, n), s)
-        return F.array(F.struct(s.alias("s"), F.lit(False).alias("wide"), key(SEGMENT).alias("key")), F.struct(s.alias("s"), F.lit(True).alias("wide"), key(SEGMENT + 1).alias("key")))
+    def keys(length: Column) -> list[Column]:
+        cut = F.floor(length / F.lit(2)).cast("int")
+        tail = length - cut
+        return [F.xxhash64(F.slice(words, F.lit(1), cut), length, F.lit("first")), F.xxhash64(F.slice(words, n - tail + 1, tail), length, F.lit("last"))]
 
-    return F.flatten(F.transform(F.sequence(F.lit(0), last), outside))
+    return F.when(n >= LEAST, F.array(*keys(n), *keys(n - 1)))
 
 
-def word_variants(words: Column, s: Column, wide: Column, key: Column) -> Column:
-    """array<struct<k, own>> of the segment's deletion variants, tied to the key of what stands outside.
+def distinct_lines(docs: DataFrame) -> DataFrame:
+    """(ha, hb, first, keys): each distinct line, its earliest place and the keys of its halves; no text is moved."""
+    lines = numbered_lines(docs)
+    keyed = lines.select("ha", "hb", F.struct(F.col("doc_id").isNotNull().alias("known"), *PLACE[:1], "line_no", "text_key").alias("place"), half_keys(words_of(F.col("line"))).alias("keys"))
+    return keyed.groupBy("ha", "hb").agg(F.min("place").alias("first"), F.first("keys").alias("keys"))
+
+
+def bit_table(keys: DataFrame, column: str) -> Column:
+    """A bounded bit table of the keys as a literal array of longs, from at most FILTER_BITS / 64 rows."""
+    at = F.col(column).bitwiseAND(F.lit(FILTER_BITS - 1))
+    rows = keys.select(F.shiftrightunsigned(at, 6).cast("int").alias("i"), F.expr(f"shiftleft(1L, cast({column} & 63 as int))").alias("bit")).groupBy("i").agg(F.bit_or("bit").alias("bits")).collect()
+    cells = [0] * (FILTER_BITS // 64)
+    for r in rows:
+        cells[r["i"]] = r["bits"]
+    return F.split(F.lit(",".join(map(str, cells))), ",").cast("array<bigint>")
 
-    ``own`` marks the variant that is the line itself, with nothing left out.
-    """
-    start = s * SEGMENT
-    n = F.least(F.size(words) - start, F.when(wide, F.lit(SEGMENT + 1)).otherwise(F.lit(SEGMENT)))
-    part = F.slice(words, start + 1, n)
+
+def has_bit(cells: Column, column: str) -> Column:
+    at = F.col(column).bitwiseAND(F.lit(FILTER_BITS - 1))
+    word = F.get(cells, F.shiftrightunsigned(at, 6).cast("int"))
+    return word.bitwiseAND(F.expr(f"shiftleft(1L, cast({column} & 63 as int))")) != 0
+
+
+def rest_variants(words: Column, which: Column, key: Column) -> Column:
+    """array<struct<k, own, same>>: deletion variants of the half outside the key; own marks the one with nothing left out."""
+    n = F.size(words)
+    length = F.when(which < 2, n).otherwise(n - 1)
+    cut = F.floor(length / F.lit(2)).cast("int")
+    rest = F.when(which % 2 == 0, F.slice(words, cut + 1, n)).otherwise(F.slice(words, F.lit(1), n - (length - cut)))
+    size = F.size(rest)
 
     def without(i: Column) -> Column:
-        left, right = F.slice(part, F.lit(1), i), F.slice(part, i + 2, n)
-        return F.array(
-            F.struct(F.xxhash64(key, left, right, i, F.lit("same")).alias("k"), F.lit(False).alias("own"), F.lit(True).alias("same")),
-            F.struct(F.xxhash64(key, left, right, F.lit("longer")).alias("k"), F.lit(False).alias("own"), F.lit(False).alias("same")),
-        )
+        left, right = F.slice(rest, F.lit(1), i), F.slice(rest, i + 2, size)
+        same = F.struct(F.xxhash64(key, left, right, i, F.lit("same")).alias("k"), F.lit(False).alias("own"), F.lit(True).alias("same"))
+        longer = F.struct(F.xxhash64(key, left, right, F.lit("longer")).alias("k"), F.lit(False).alias("own"), F.lit(False).alias("same"))
+        return F.when(which < 2, same).otherwise(longer)
 
-    whole = F.array(F.struct(F.xxhash64(key, part, F.lit(None).cast("array<string>"), F.lit("longer")).alias("k"), F.lit(True).alias("own"), F.lit(False).alias("same")))
-    return F.concat(whole, F.when(n > 0, F.flatten(F.transform(F.sequence(F.lit(0), n - 1), without))).otherwise(F.slice(whole, 1, 0)))
+    own = F.array(F.struct(F.xxhash64(key, rest, F.lit(None).cast("array<string>"), F.lit("longer")).alias("k"), F.lit(True).alias("own"), F.lit(False).alias("same")))
+    variants = F.when(size > 0, F.transform(F.sequence(F.lit(0), size - 1), without)).otherwise(F.slice(own, 1, 0))
+    return F.when(which < 2, F.concat(own, variants)).otherwise(variants)
 
 
 def within_one(a: Column, b: Column) -> Column:
     """Whether two word arrays are at most one word edit apart: what their ends share covers all but one word."""
     short, long = F.least(F.size(a), F.size(b)), F.greatest(F.size(a), F.size(b))
-    agree = lambda x, y: F.coalesce(F.array_position(F.zip_with(F.slice(x, F.lit(1), short), F.slice(y, F.lit(1), short), lambda p, q: p == q), False), F.lit(0))
-    ahead = agree(a, b)
-    behind = agree(F.reverse(a), F.reverse(b))
-    full = lambda at: F.when(at == 0, short.cast("long")).otherwise(at - 1)
-    return full(ahead) + full(behind) >= long - 1
-
-
-def near_drops(lines: DataFrame) -> DataFrame:
-    """(h): distinct lines that have an earlier near line."""
-    long_lines = lines.withColumn("words", words_of(F.col("line"))).filter(F.size("words") >= LEAST)
-    keyed = long_lines.select("h", F.explode(segment_keys(F.col("words"))).alias("g")).select("h", "g.s", "g.wide", "g.key").distinct()
-    # keys held by more than one line; sums and counts only, so a frequent key is one small row from each task
-    shared = keyed.groupBy("key").agg(F.min("h").alias("lo"), F.max("h").alias("hi")).filter("lo <> hi").select("key")
+
+    def agree(x: Column, y: Column) -> Column:
+        differs = F.array_position(F.zip_with(F.slice(x, F.lit(1), short), F.slice(y, F.lit(1), short), lambda p, q: p == q), False)
+        return F.when(differs == 0, short.cast("long")).otherwise(differs - 1)
+
+    return agree(a, b) + agree(F.reverse(a), F.reverse(b)) >= long - 1
+
+
+def near_lines(docs: DataFrame, lines: DataFrame) -> DataFrame:
+    """(ha, hb): distinct lines that have an earlier near line."""
+    keyed = lines.filter("keys is not null").select("ha", "hb", "first", F.posexplode("keys").alias("which", "key"))
+    # keys held by more than one line: a frequent key is one small row from each task
+    shared = keyed.groupBy("key").agg(F.min("ha").alias("lo"), F.max("ha").alias("hi")).filter("lo <> hi").select("key")
     live = materialize(keyed.join(shared, "key", "left_semi"))
-    words = long_lines.select("h", "first", "words")
-    emitted = live.join(words, "h").select("h", "first", F.explode(word_variants(F.col("words"), F.col("s"), F.col("wide"), F.col("key"))).alias("v")).select("h", "first", "v.*")
-    # the earliest line of each key: of all for equal lengths, of the owner and of the others where one is a word longer
-    place = F.struct("first", "h")
-    heads = emitted.groupBy("k", "same").agg(F.min(place).alias("any"), F.min(F.when(F.col("own"), place)).alias("owner"), F.min(F.when(~F.col("own"), place)).alias("others"), F.min("h").alias("lo"), F.max("h").alias("hi")).filter("lo <> hi").drop("lo", "hi")
+    cells = bit_table(live, "ha")
+    wanted = live.select("ha", "hb", "first").distinct()
+    # the words of these lines, each from its first place
+    found = numbered_lines(docs).filter(has_bit(cells, "ha")).select("ha", "hb", F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "line_no", "text_key").alias("first"), words_of(F.col("line")).alias("words"))
+    words = materialize(found.join(wanted, ["ha", "hb", "first"], "left_semi").dropDuplicates(["ha", "hb"]))
+    emitted = live.select("ha", "hb", "which", "key").join(words, ["ha", "hb"]).select("ha", "hb", "first", F.explode(rest_variants(F.col("words"), F.col("which"), F.col("key"))).alias("v")).select("ha", "hb", "first", "v.*")
+    place = F.struct("first", "ha", "hb")
+    heads = emitted.groupBy("k", "same").agg(F.min(F.when(F.col("same") | F.col("own"), place)).alias("owner"), F.min(F.when(~F.col("own"), place)).alias("others"), F.min("ha").alias("lo"), F.max("ha").alias("hi")).filter("lo <> hi").drop("lo", "hi")
     met = emitted.join(heads, ["k", "same"])
-    other = F.when(F.col("same"), F.col("any")).when(F.col("own"), F.col("others")).otherwise(F.col("owner"))
-    pairs = met.select("h", "first", other.alias("o")).filter(F.col("o").isNotNull() & (F.col("o.first") < F.col("first"))).select("h", F.col("o.h").alias("earlier")).distinct()
-    text = words.select("h", "words")
-    checked = pairs.join(text, "h").join(text.select(F.col("h").alias("earlier"), F.col("words").alias("earlier_words")), "earlier")
-    return checked.filter(within_one(F.col("words"), F.col("earlier_words"))).select("h").distinct()
+    other = F.when(F.col("own"), F.col("others")).otherwise(F.col("owner"))
+    pairs = met.select("ha", "hb", "first", other.alias("o")).filter(F.col("o").isNotNull() & (F.col("o.first") < F.col("first"))).select("ha", "hb", F.col("o.ha").alias("ea"), F.col("o.hb").alias("eb")).distinct()
+    text = words.select("ha", "hb", "words")
+    checked = pairs.join(text, ["ha", "hb"]).join(text.select(F.col("ha").alias("ea"), F.col("hb").alias("eb"), F.col("words").alias("earlier")), ["ea", "eb"])
+    return checked.filter(within_one(F.col("words"), F.col("earlier"))).select("ha", "hb").distinct()
 
 
 def marks(docs: DataFrame) -> DataFrame:
-    """(doc_id, text_key, keep, near): numbers of the lines that stay, and of first lines that an earlier one is near."""
+    """(doc_id, text_key, bits): for every 64 lines of a text, bits of the lines that stay and of first lines that an earlier one is near."""
     lines = materialize(distinct_lines(docs))
-    near = near_drops(lines).withColumn("gone", F.lit(True))
-    told = lines.select("h", "first").join(near, "h", "left").select("first.*", F.col("gone").isNotNull().alias("gone"))
-    return told.groupBy("doc_id", "text_key").agg(F.collect_set(F.when(~F.col("gone"), F.col("line_no"))).alias("keep"), F.collect_set(F.when(F.col("gone"), F.col("line_no"))).alias("near"))
+    near = near_lines(docs, lines).withColumn("gone", F.lit(True))
+    told = lines.select("ha", "hb", "first").join(near, ["ha", "hb"], "left").select("first.*", F.col("gone").isNotNull().alias("gone"))
+    bit = F.expr("shiftleft(1L, cast(line_no % 64 as int))")
+    chunks = told.groupBy("doc_id", "text_key", F.floor(F.col("line_no") / 64).cast("int").alias("chunk")).agg(F.bit_or(F.when(~F.col("gone"), bit)).alias("keep"), F.bit_or(F.when(F.col("gone"), bit)).alias("near"))
+    return chunks.groupBy("doc_id", "text_key").agg(F.collect_list(F.struct("chunk", F.coalesce("keep", F.lit(0).cast("long")).alias("keep"), F.coalesce("near", F.lit(0).cast("long")).alias("near"))).alias("bits"))
 
 
 def dedup(docs: DataFrame) -> DataFrame:
-    """docs with texts rebuilt from their kept lines, and columns __lines, __exact, __near: lines with words, and lines that went."""
+    """docs with texts rebuilt from their kept lines, and columns __lines, __exact, __near: lines that are not blank, and those that went."""
     own = docs.withColumn("__key", F.xxhash64("text"))
-    joined = own.join(marks(docs).withColumnsRenamed({"doc_id": "__doc", "text_key": "__text_key", "keep": "__keep", "near": "__near_at"}), F.col("doc_id").cast("long").eqNullSafe(F.col("__doc")) & (F.col("__key") == F.col("__text_key")), "left")
+    told = marks(docs).withColumnsRenamed({"doc_id": "__doc", "text_key": "__text_key", "bits": "__bits"})
+    joined = own.join(told, F.col("doc_id").cast("long").eqNullSafe(F.col("__doc")) & (F.col("__key") == F.col("__text_key")), "left")
     rows = F.split("text", "\n", -1)
-    blank = lambda line: ~line.rlike(r"[^ \t\r\x0B\f]")
-    kept = F.filter(rows, lambda line, i: blank(line) | F.coalesce(F.array_contains("__keep", i), F.lit(False)))
-    counted = joined.withColumn("__lines", F.coalesce(F.size(F.filter(rows, lambda line: ~blank(line))), F.lit(0))).withColumn("__near", F.coalesce(F.size("__near_at"), F.lit(0)))
-    counted = counted.withColumn("__exact", F.greatest(F.col("__lines") - F.col("__near") - F.coalesce(F.size("__keep"), F.lit(0)), F.lit(0)))
-    return counted.withColumn("text", F.array_join(kept, "\n")).drop("__key", "__doc", "__text_key", "__keep", "__near_at")
+    blank = lambda line: F.btrim(line, F.lit(" \t\r")) == ""
+    by_chunk = F.map_from_entries(F.transform("__bits", lambda b: F.struct(b["chunk"], b["keep"])))
+    last = F.floor((F.size(rows) - 1) / F.lit(64)).cast("int")
+    dense = F.transform(F.sequence(F.lit(0), F.greatest(last, F.lit(0))), lambda c: F.coalesce(F.element_at("__map", c), F.lit(0).cast("long")))
+    prepared = joined.withColumn("__map", F.coalesce(by_chunk, F.map_from_arrays(F.array().cast("array<int>"), F.array().cast("array<bigint>")))).withColumn("__dense", dense)
+    stays = lambda i: F.get(F.col("__dense"), F.floor(i / F.lit(64)).cast("int")).bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), (i % 64).cast("int"))) != 0
+    kept = F.filter(rows, lambda line, i: blank(line) | stays(i))
+    total = lambda name: F.coalesce(F.aggregate("__bits", F.lit(0), lambda n, b: n + F.bit_count(b[name])), F.lit(0))
+    counted = prepared.withColumns({"__lines": F.coalesce(F.size(F.filter(rows, lambda line: ~blank(line))), F.lit(0)), "__near": total("near"), "__keep": total("keep")})
+    counted = counted.withColumn("__exact", F.greatest(F.col("__lines") - F.col("__near") - F.col("__keep"), F.lit(0)))
+    return counted.withColumn("text", F.array_join(kept, "\n")).drop("__key", "__doc", "__text_key", "__bits", "__map", "__dense", "__keep")
 
 
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -43,10 +43,13 @@ def intersect_partial(*regs: Column) -> Column:
 
 
 def difference_partial(a: Column, b: Column) -> Column:
-    """array<struct<value, tag>>: the smaller register and which side held it (-1: left, 1: right); null, 0 where equal."""
-    differ = lambda x, y: F.when(x != y, F.least(x, y))
-    tag = lambda x, y: F.when(x < y, F.lit(-1)).when(x > y, F.lit(1)).otherwise(F.lit(0))
-    return F.zip_with(a, b, lambda x, y: F.struct(differ(x, y).alias("value"), tag(x, y).cast("byte").alias("tag")))
+    """array<struct<value, tag>>: the register where both agree, else null and which side is smaller (-1: left, 1: right)."""
+
+    def cell(x: Column, y: Column) -> Column:
+        tag = F.when(x < y, F.lit(-1)).when(x > y, F.lit(1)).otherwise(F.lit(0)).cast("byte")
+        return F.struct(F.when((x == y) & (x < F.lit(INFINITY)), x).alias("value"), tag.alias("tag"))
+
+    return F.zip_with(a, b, cell)
 
 
 def union_tagged(a: Column, b: Column) -> Column:

@@ -125,7 +125,8 @@ def partial_intersection(partial: Column) -> Column:
 
 
 def partial_difference(partial: Column) -> Column:
-    """Weight of left minus right from a partial difference sketch alone."""
+    """Weight of left minus right from a partial difference sketch alone: the share that the left won times the union's total,
+    which the agreeing registers estimate."""
     live = F.filter(partial, lambda x: x["value"].isNotNull())
     n = F.size(live).cast("double")
     left = _count(F.transform(partial, lambda x: x["tag"] == -1))

@@ -65,17 +65,18 @@ def var_partial_intersection(part: float, union: float, m: int) -> float:
 
 
 def var_partial_difference(part: float, both: float, union: float, m: int) -> float:
-    """Of the estimate from a partial difference: surviving registers are those that differ, ``part`` of them won by the left."""
-    q = 1 - both / union
-    if q <= 0:
-        return 0.0
+    """Of the estimate from a partial difference, given at least three agreeing registers; ``both`` is the intersection's weight."""
+    q = both / union
+    if not 0 < q < 1:
+        return math.nan
     share = part / (union - both)
     second = first = seen = 0.0
     for n in range(3, m + 1):
-        p = math.exp(_log_choose(m, n) + n * math.log(q) + (m - n) * math.log1p(-q)) if q < 1 else float(n == m)
+        p = math.exp(_log_choose(m, n) + n * math.log(q) + (m - n) * math.log1p(-q))
+        mean = (m - n) * share
         seen += p
-        second += p * (n * share * (1 - share) + (n * share) ** 2) / m**2 * (n - 1) / (n - 2)
-        first += p * n * share / m
+        second += p * (mean * (1 - share) + mean**2) / m**2 * (n - 1) / (n - 2)
+        first += p * mean / m
     return union**2 * (second / seen - (first / seen) ** 2)
 
 

@@ -241,7 +241,7 @@ def partial_intersection_registers(spark, sf_dir):
     return algebra.unpack(parts, ["a", "b"]).select("a", "b", F.col("k").cast("long").alias("k"), F.round(F.col("r") * 1e9, 4).alias("r"))
 
 
-@query("partial_difference_registers", f"WITH {sql.registers('orders_by_flag', M)} SELECT a.set AS a, b.set AS b, a.k AS k, (CASE WHEN a.r0 < b.r0 THEN -1 WHEN a.r0 > b.r0 THEN 1 ELSE 0 END)::INT AS tag, round(CASE WHEN a.r0 <> b.r0 THEN least(a.r0, b.r0) * 1e9 END, 4) AS r FROM regs a JOIN regs b ON a.k = b.k AND a.set < b.set")
+@query("partial_difference_registers", f"WITH {sql.registers('orders_by_flag', M)} SELECT a.set AS a, b.set AS b, a.k AS k, (CASE WHEN a.r0 < b.r0 THEN -1 WHEN a.r0 > b.r0 THEN 1 ELSE 0 END)::INT AS tag, round(CASE WHEN a.r0 = b.r0 THEN a.r0 * 1e9 END, 4) AS r FROM regs a JOIN regs b ON a.k = b.k AND a.set < b.set")
 def partial_difference_registers(spark, sf_dir):
     both = pairwise.cross_metrics(rows(spark, sf_dir, "orders_by_flag", M), "set")
     parts = both.select("a", "b", F.posexplode(algebra.difference_partial(F.col("regs_a"), F.col("regs_b"))).alias("k", "c"))

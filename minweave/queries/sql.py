@@ -38,7 +38,7 @@ METRICS = {
     "difference": "lt / m * (m - 1) / g",
     "difference_naive": "(m - 1) / ga - e / m * (m - 1) / g",
     "difference_planned": "CASE WHEN lt / m * (m - 1) / g < (m - 1) / ga * 0.55 THEN lt / m * (m - 1) / g ELSE (m - 1) / ga - e / m * (m - 1) / g END",
-    "partial_difference": "CASE WHEN nd >= 1 THEN lt / m * (nd - 1) / gd END",
+    "partial_difference": "CASE WHEN e >= 1 THEN lt / m * (e - 1) / ge END",
     "symmetric_difference": "nd / m * (m - 1) / g",
     "containment": "CASE WHEN e + lt > 0 THEN e / (e + lt) END",
 }

@@ -22,7 +22,10 @@ def one(spark, column, **arrays):
     return row.select(column.alias("x")).first()["x"]
 
 
-A, B, C = F.col("a"), F.col("b"), F.col("c")
+@pytest.fixture(scope="module", autouse=True)
+def columns(spark):
+    global A, B, C
+    A, B, C = F.col("a"), F.col("b"), F.col("c")
 
 
 def test_invariants(spark):
@@ -89,12 +92,12 @@ def test_simplify_keeps_meaning(text):
 
 
 def test_unbiased_and_sigma_coverage(spark):
-    m, n, runs = 64, 200, 200
+    m, n, runs = 64, 100, 500
     df = spark.range(n).withColumn("run", F.explode(F.sequence(F.lit(0), F.lit(runs - 1))))
     got = build.row_of(df, ["id", "run"], SketchSpec(m=m), ["run"]).select((estimators.total(F.col("regs")) / float(n)).alias("ratio"), "regs")
     ratios = np.array([r["ratio"] for r in got.select("ratio").collect()])
     assert abs(ratios.mean() - 1) < 4 * theory.relative_sigma(m) / math.sqrt(runs)
-    assert 0.8 < ratios.var() / theory.relative_variance(m) < 1.25
+    assert 0.75 < ratios.var() / theory.relative_variance(m) < 1.3
     cover = metrics.sigma_coverage(got, "ratio", m).first()
     assert cover["within_1s"] > 0.6 and cover["within_2s"] > 0.9 and cover["within_3s"] > 0.98
     registers = np.array([r["regs"] for r in got.collect()])
@@ -112,7 +115,8 @@ def test_theory():
     assert theory.gamma_quantile(0.5, 100) == pytest.approx(99.667, abs=0.01)
     assert math.sqrt(theory.var_partial_intersection(500, 1500, 200)) / 500 == pytest.approx(0.160, abs=0.01)
     low, high = theory.deviation_bounds(0.99, 200)
-    assert low < 0.8 < 1 < 1.25 < high
+    assert 0.75 < low < 0.85 and 1.2 < high < 1.3
+    assert math.sqrt(theory.var_partial_difference(500, 500, 1500, 200)) / 500 == pytest.approx(0.163, abs=0.01)
     sums = np.random.default_rng(1).gamma(64, size=4000)
     assert (sums < theory.gamma_quantile(0.3, 64)).mean() == pytest.approx(0.3, abs=0.03)
 

@@ -30,7 +30,7 @@ def test_variants_order():
             part.append(same.mean() * (same.sum() - 1) / a[same].sum() if same.sum() > 1 else np.nan)
             direct.append((a < b).mean() * union)
             naive.append((M - 1) / a.sum() - full[-1])
-            pdiff.append((a < b).mean() * ((~same).sum() - 1) / low[~same].sum())
+            pdiff.append((a < b).mean() * (same.sum() - 1) / a[same].sum() if same.sum() > 1 else np.nan)
         out[j] = {k: np.nanstd(v) for k, v in (("full", full), ("part", part), ("direct", direct), ("naive", naive), ("pdiff", pdiff))}
     assert out[50]["direct"] < out[50]["naive"]  # small difference: direct wins
     assert out[950]["full"] < out[950]["part"]  # small intersection: the full estimator wins

@@ -120,9 +120,13 @@ def combined(model: tuple, content: np.ndarray, metadata: np.ndarray) -> np.ndar
     return sigmoid(np.clip(both, -8, 8) @ w + b)
 
 
+def _matrix(rows: list) -> np.ndarray:
+    return np.array(rows).reshape(len(rows), len(rows[0]) if len(rows) else 0)
+
+
 def _views(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
     texts, langs, sources, sizes = (batch.column(i).to_pylist() for i in range(1, 5))
-    return np.array([content_view(t) for t in texts]).reshape(len(texts), -1), np.array([metadata_view(*r) for r in zip(texts, langs, sources, sizes, strict=True)]).reshape(len(texts), -1)
+    return _matrix([content_view(t) for t in texts]), _matrix([metadata_view(*r) for r in zip(texts, langs, sources, sizes, strict=True)])
 
 
 def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, pool: int = POOL) -> DataFrame:
@@ -141,8 +145,7 @@ def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, pool: int =
 
     seen = rows.join(wanted, "doc_id").mapInArrow(measure, "doc_id long, y double, content array<double>, metadata array<double>").dropDuplicates(["doc_id"]).toPandas().sort_values("doc_id")
     has = seen["y"].notna().to_numpy()
-    content = np.array(seen["content"].tolist()).reshape(len(seen), -1)
-    metadata = np.array(seen["metadata"].tolist()).reshape(len(seen), -1)
+    content, metadata = _matrix(seen["content"].tolist()), _matrix(seen["metadata"].tolist())
     model = spark.sparkContext.broadcast(co_train((content[has], metadata[has]), seen["y"].to_numpy()[has], (content[~has], metadata[~has])) if len(seen) else None)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -37,20 +37,27 @@ def fit_platt(score: np.ndarray, y: np.ndarray, weight: np.ndarray | None = None
         return 1.0, 0.0
     target = np.where(y > 0.5, (positive + 1) / (positive + 2), 1 / (negative + 2))
     weight = np.ones(len(y)) if weight is None else weight
-    scale = float(np.std(score)) or 1.0
-    z = score / scale
-    a, b = 1.0, 0.0
+    centre, scale = float(np.mean(score)), float(np.std(score)) or 1.0
+    z = (score - centre) / scale
+
+    def loss(a: float, b: float) -> float:
+        x = a * z + b
+        return float((weight * (np.logaddexp(0, x) - target * x)).sum()) + 5e-4 * (a * a + b * b)
+
+    a, b = 1.0, float(np.log(positive / negative))
     for _ in range(60):
         p = sigmoid(a * z + b)
         g = weight * (p - target)
         h = weight * np.maximum(p * (1 - p), 1e-6)
-        grad = np.array([(g * z).sum() + 1e-3 * a, g.sum()])
-        hess = np.array([[(h * z * z).sum() + 1e-3, (h * z).sum()], [(h * z).sum(), h.sum() + 1e-6]])
-        step = np.clip(np.linalg.solve(hess, grad), -2, 2)
-        a, b = a - step[0], b - step[1]
-        if np.abs(step).max() < 1e-6:
+        grad = np.array([(g * z).sum() + 1e-3 * a, g.sum() + 1e-3 * b])
+        hess = np.array([[(h * z * z).sum() + 1e-3, (h * z).sum()], [(h * z).sum(), h.sum() + 1e-3]])
+        step, now, size = np.linalg.solve(hess, grad), loss(a, b), 1.0
+        while size > 1e-6 and loss(a - size * step[0], b - size * step[1]) > now:
+            size /= 2  # a full step may overshoot where classes hardly overlap
+        a, b = a - size * step[0], b - size * step[1]
+        if size * np.abs(step).max() < 1e-7:
             break
-    return a / scale, b
+    return a / scale, b - a * centre / scale
 
 
 def auc(score: np.ndarray, y: np.ndarray) -> float:

@@ -95,25 +95,30 @@ def label_model(votes: np.ndarray, rounds: int = 40) -> np.ndarray:
     if not n:
         return np.zeros(0)
     shown = np.stack([votes == v for v in (-1, 0, 1)]).astype(np.float64)
-    post = np.clip(0.08 + 0.84 * (votes == 1).any(1), 0.02, 0.98)
+    fires = (votes == 1).mean(1) > 0
+    post = np.clip(0.08 + 0.84 * fires, 0.02, 0.98)
     share = np.ones(m)
-    for _ in range(rounds):
-        prior = np.clip(post.mean(), 0.005, 0.5)
-        toxic = (shown * post[None, :, None]).sum(1) + np.array([0.02, 1.0, 0.1])[:, None]
-        clean = (shown * (1 - post)[None, :, None]).sum(1) + np.array([0.1, 1.0, 0.02])[:, None]
-        gain = np.log(toxic / toxic.sum(0)) - np.log(clean / clean.sum(0))
-        expect = post[:, None] * (toxic[2] / toxic.sum(0)) + (1 - post)[:, None] * (clean[2] / clean.sum(0))
-        rest = (votes == 1) - expect
-        spread = np.sqrt((rest**2).mean(0)) + 1e-9
-        tied = np.abs(rest.T @ rest / n / spread[:, None] / spread[None, :])
-        np.fill_diagonal(tied, 0)
-        share = 1.0 / (1.0 + np.where(tied > 0.3, tied, 0).sum(0))
-        logit = np.log(prior / (1 - prior)) + np.einsum("vnm,vm,m->n", shown, gain, share)
-        new = sigmoid(logit)
-        if np.abs(new - post).max() < 1e-5:
+
+    def fit(rounds: int) -> np.ndarray:
+        """Expectation-maximization with the present shares; returns what the class leaves unexplained of the votes."""
+        nonlocal post
+        for _ in range(rounds):
+            prior = np.clip(post.mean(), 0.005, 0.5)
+            toxic = (shown * post[None, :, None]).sum(1) + np.array([0.02, 1.0, 0.1])[:, None]
+            clean = (shown * (1 - post)[None, :, None]).sum(1) + np.array([0.1, 1.0, 0.02])[:, None]
+            gain = np.log(toxic / toxic.sum(0)) - np.log(clean / clean.sum(0))
+            new = sigmoid(np.log(prior / (1 - prior)) + np.einsum("vnm,vm,m->n", shown, gain, share))
+            moved = np.abs(new - post).max()
             post = new
-            break
-        post = new
+            if moved < 1e-5:
+                break
+        return (votes == 1) - post[:, None] * (toxic[2] / toxic.sum(0)) - (1 - post)[:, None] * (clean[2] / clean.sum(0))
+
+    rest = fit(rounds)
+    tied = np.abs(rest.T @ rest / n / np.outer(rest.std(0) + 1e-9, rest.std(0) + 1e-9))
+    np.fill_diagonal(tied, 0)
+    share = 1.0 / (1.0 + np.where(tied > 0.3, tied, 0).sum(0))
+    fit(rounds)
     return post
 
 

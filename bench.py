@@ -42,7 +42,7 @@ def cases(spark: SparkSession) -> dict:
         "build_distinct_first_parts": lambda: total(build.sketch(line, ["l_partkey"], XX, by, weight, dedupe=True)),
         "orders_by_flag_m200": lambda: total(build.sketch(fixtures.orders_by_flag(spark, SF_DIR), ["id"], XX, ["set"], ["w"])),
         "pairs_of_suppliers_m64": lambda: pairwise.pairs(build.row_of(suppliers, ["id"], XX.with_(m=64), ["set"], "w"), "set", min_matches=16).count(),
-        "relay_curves_m200": lambda: relay.curves(relay.node_registers(packets, XX, layers=10)).collect(),
+        "relay_curves_m50": lambda: relay.curves(relay.node_registers(packets, XX.with_(m=50), layers=10)).collect(),
         "exact_totals_orders": lambda: exact.totals(orders).collect(),
         "exact_distinct_lines": lambda: line.groupBy("l_returnflag").agg(F.countDistinct(*LINE)).collect(),
         "builtin_hll_lines": lambda: line.groupBy("l_returnflag").agg(F.approx_count_distinct(F.struct(*LINE))).collect(),

@@ -13,8 +13,8 @@ members of a key are compared with its earliest line only, so no pairs within a
 
 A line is dropped when an earlier line equals it, or is near it and both have at least ``LEAST`` words.  Kept or dropped, every line counts as an earlier one.
 
-Texts are shuffled once, to be rebuilt.  Words of the lines that share a half's key are fetched by a second scan, which a bit table of
-bounded size (``FILTER_BITS``) thins before its join; where the table is full, more lines reach the join and nothing else changes.
+Texts are shuffled once, to be rebuilt.  Words of the lines that share a half's key are fetched by a second scan.  Bit tables of
+bounded size (``FILTER_BITS``) thin rows before each of these joins; where a table is full, more rows reach the join and nothing else changes.
 
 Defined results: lines are parted by line feeds; blank lines are always kept; null text stays null; rows of equal id and text are one row
 and get equal results; a text of which all lines go is empty.
@@ -29,7 +29,6 @@ from minweave.llm.common import materialize, table
 
 LEAST = 8
 FILTER_BITS = 1 << 20
-PLACE = ["doc_id", "text_key", "line_no"]
 
 
 def words_of(line: Column) -> Column:
@@ -60,8 +59,8 @@ def half_keys(words: Column) -> Column:
 
 def distinct_lines(docs: DataFrame) -> DataFrame:
     """(ha, hb, first, keys): each distinct line, its earliest place and the keys of its halves; no text is moved."""
-    lines = numbered_lines(docs)
-    keyed = lines.select("ha", "hb", F.struct(F.col("doc_id").isNotNull().alias("known"), *PLACE[:1], "line_no", "text_key").alias("place"), half_keys(words_of(F.col("line"))).alias("keys"))
+    lines = numbered_lines(docs).select("ha", "hb", F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "line_no", "text_key").alias("place"), words_of(F.col("line")).alias("words"))
+    keyed = lines.select("ha", "hb", "place", half_keys(F.col("words")).alias("keys"))
     return keyed.groupBy("ha", "hb").agg(F.min("place").alias("first"), F.first("keys").alias("keys"))
 
 
@@ -81,21 +80,24 @@ def has_bit(cells: Column, column: str) -> Column:
     return word.bitwiseAND(F.expr(f"shiftleft(1L, cast({column} & 63 as int))")) != 0
 
 
-def rest_variants(words: Column, which: Column, key: Column) -> Column:
-    """array<struct<k, own, same>>: deletion variants of the half outside the key; own marks the one with nothing left out."""
+def outside(words: Column, which: Column) -> Column:
+    """The half of a line that its key does not cover."""
     n = F.size(words)
     length = F.when(which < 2, n).otherwise(n - 1)
     cut = F.floor(length / F.lit(2)).cast("int")
-    rest = F.when(which % 2 == 0, F.slice(words, cut + 1, n)).otherwise(F.slice(words, F.lit(1), n - (length - cut)))
+    return F.when(which % 2 == 0, F.slice(words, cut + 1, n)).otherwise(F.slice(words, F.lit(1), n - (length - cut)))
+
+
+def rest_variants(rest: Column, which: Column, key: Column) -> Column:
+    """array<struct<k, own, same>>: deletion variants of the half outside the key; own marks the one with nothing left out."""
     size = F.size(rest)
 
     def without(i: Column) -> Column:
         left, right = F.slice(rest, F.lit(1), i), F.slice(rest, i + 2, size)
-        same = F.struct(F.xxhash64(key, left, right, i, F.lit("same")).alias("k"), F.lit(False).alias("own"), F.lit(True).alias("same"))
-        longer = F.struct(F.xxhash64(key, left, right, F.lit("longer")).alias("k"), F.lit(False).alias("own"), F.lit(False).alias("same"))
-        return F.when(which < 2, same).otherwise(longer)
+        k = F.when(which < 2, F.xxhash64(key, left, right, i)).otherwise(F.xxhash64(key, left, right))
+        return F.struct(k.alias("k"), F.lit(False).alias("own"), (which < 2).alias("same"))
 
-    own = F.array(F.struct(F.xxhash64(key, rest, F.lit(None).cast("array<string>"), F.lit("longer")).alias("k"), F.lit(True).alias("own"), F.lit(False).alias("same")))
+    own = F.array(F.struct(F.xxhash64(key, rest).alias("k"), F.lit(True).alias("own"), F.lit(False).alias("same")))
     variants = F.when(size > 0, F.transform(F.sequence(F.lit(0), size - 1), without)).otherwise(F.slice(own, 1, 0))
     return F.when(which < 2, F.concat(own, variants)).otherwise(variants)
 
@@ -115,16 +117,20 @@ def near_lines(docs: DataFrame, lines: DataFrame) -> DataFrame:
     """(ha, hb): distinct lines that have an earlier near line."""
     keyed = lines.filter("keys is not null").select("ha", "hb", "first", F.posexplode("keys").alias("which", "key"))
     # keys held by more than one line: a frequent key is one small row from each task
-    shared = keyed.groupBy("key").agg(F.min("ha").alias("lo"), F.max("ha").alias("hi")).filter("lo <> hi").select("key")
-    live = materialize(keyed.join(shared, "key", "left_semi"))
+    shared = materialize(keyed.groupBy("key").agg(F.min("ha").alias("lo"), F.max("ha").alias("hi")).filter("lo <> hi").select("key"))
+    live = materialize(keyed.filter(has_bit(bit_table(shared, "key"), "key")).join(shared, "key", "left_semi"))
     cells = bit_table(live, "ha")
     wanted = live.select("ha", "hb", "first").distinct()
     # the words of these lines, each from its first place
     found = numbered_lines(docs).filter(has_bit(cells, "ha")).select("ha", "hb", F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "line_no", "text_key").alias("first"), words_of(F.col("line")).alias("words"))
     words = materialize(found.join(wanted, ["ha", "hb", "first"], "left_semi").dropDuplicates(["ha", "hb"]))
-    emitted = live.select("ha", "hb", "which", "key").join(words, ["ha", "hb"]).select("ha", "hb", "first", F.explode(rest_variants(F.col("words"), F.col("which"), F.col("key"))).alias("v")).select("ha", "hb", "first", "v.*")
+    rests = live.select("ha", "hb", "which", "key").join(words, ["ha", "hb"]).select("ha", "hb", "first", "which", "key", outside(F.col("words"), F.col("which")).alias("rest"))
+    every = materialize(rests).select("ha", "hb", "first", F.explode(rest_variants(F.col("rest"), F.col("which"), F.col("key"))).alias("v")).select("ha", "hb", "first", "v.*")
+    # the same in small: variants that more than one line emits
+    common = materialize(every.groupBy("k").agg(F.min("ha").alias("lo"), F.max("ha").alias("hi")).filter("lo <> hi").select("k"))
+    emitted = materialize(every.filter(has_bit(bit_table(common, "k"), "k")).join(common, "k", "left_semi"))
     place = F.struct("first", "ha", "hb")
-    heads = emitted.groupBy("k", "same").agg(F.min(F.when(F.col("same") | F.col("own"), place)).alias("owner"), F.min(F.when(~F.col("own"), place)).alias("others"), F.min("ha").alias("lo"), F.max("ha").alias("hi")).filter("lo <> hi").drop("lo", "hi")
+    heads = emitted.groupBy("k", "same").agg(F.min(F.when(F.col("same") | F.col("own"), place)).alias("owner"), F.min(F.when(~F.col("own"), place)).alias("others"))
     met = emitted.join(heads, ["k", "same"])
     other = F.when(F.col("own"), F.col("others")).otherwise(F.col("owner"))
     pairs = met.select("ha", "hb", "first", other.alias("o")).filter(F.col("o").isNotNull() & (F.col("o.first") < F.col("first"))).select("ha", "hb", F.col("o.ha").alias("ea"), F.col("o.hb").alias("eb")).distinct()

@@ -26,8 +26,7 @@ from minweave.llm.common import table, text_of
 
 TABLES = 3
 BASE_CELLS = 8  # cells of each subtable in the stored fingerprint
-CUT = 41  # one space in about so many ends a piece
-SHORT = 1024  # texts of fewer bytes are cut finer
+CUT = 5  # one space in about so many ends a piece, in texts of every length
 GROWTH = 8  # times the cells after each failure
 SHIFT = 21  # bits between the parts of a digest that choose its cells
 LOW = 2**64 - 1
@@ -41,7 +40,7 @@ def pieces(text: str) -> list[bytes]:
         return []
     before = np.zeros(len(data), np.uint16)
     before[3:] = data[:-3] * np.uint16(251) + data[1:-2] * np.uint16(31) + data[2:-1] * np.uint16(7)
-    cut = (data == 10) | ((data == 32) & (before % (CUT if len(data) >= SHORT else CUT // 8) == 0))
+    cut = (data == 10) | ((data == 32) & (before % CUT == 0))
     ends = np.flatnonzero(cut) + 1
     raw, out, at = data.tobytes(), [], 0
     for end in ends.tolist():

@@ -1,0 +1,18 @@
+import numpy as np
+
+from minweave.llm import doc_fingerprint
+
+
+# --- 2: fingerprints ---------------------------------------------------------------------------------------------------
+
+
+def test_likeness_does_not_jump_with_length():
+    """Two words more or less change little, on whichever side of any length."""
+    rng = np.random.default_rng(4)
+    for size in (200, 1020, 4000, 20_000):
+        for _ in range(5):
+            text = ""
+            while len(text) < size:
+                text += "".join(rng.choice(list("abcdefgh"), rng.integers(2, 9))) + " "
+            text = text[:size]
+            assert doc_fingerprint.likeness(doc_fingerprint.Version(text), doc_fingerprint.Version(text + " two words")) > 0.75

@@ -4,6 +4,10 @@ A template and a text are aligned on words unique to both: the longest increasin
 gaps, and each gap is aligned in the same way.  Equal words at the ends of a gap match as well.  The matches within the densest
 stretch of the text give the coverage of the template.
 
+Words of a template that stands twice in a text are not unique there.  So unless the whole text gives full coverage, stretches about a
+template's length wide are aligned as well, around each place of the words that the text has least often; there are so many of
+these words that a copy of enough coverage must hold one.  The best of all alignments counts.
+
 Only words of the template can match, so the other words of a text are set aside first; a template of which a text
 lacks so many words that it cannot reach the threshold is skipped.  Neither changes a result.
 
@@ -17,6 +21,8 @@ import re
 from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
+from itertools import chain
+from math import ceil
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -114,6 +120,18 @@ def densest(pairs: list[tuple[int, int]]) -> tuple[int, int]:
     return first, last
 
 
+def stretches(text: list[bytes], template: list[bytes], coverage: float) -> list[tuple[int, int]]:
+    """Stretches [first, last) of the text around each place of the template's rarest words, in order: of the template's length, and wider."""
+    size = len(template)
+    have = Counter(text)
+    spare = size - ceil(coverage * size - 1e-9)  # words that a covered copy may lack
+    pivots = sorted(range(size), key=lambda y: (have[template[y]], y))[: spare + 1]
+    at: dict[bytes, list[int]] = {}
+    for x, w in enumerate(text):
+        at.setdefault(w, []).append(x)
+    return sorted({(max(0, x - y - slack), min(len(text), x - y + size + slack)) for y in pivots for x in at.get(template[y], []) for slack in (0, spare + 1)})
+
+
 class Scanner:
     def __init__(self, templates: dict[str, str] | None = None, coverage: float = COVERAGE):
         self.coverage = coverage
@@ -131,11 +149,21 @@ class Scanner:
             if sum(min(n, have[w]) for w, n in counts.items()) < self.coverage * len(template):
                 continue
             mine = [(i, w) for i, w in found if w in counts]
-            pairs = [(mine[x][0], y) for x, y in align([w for _, w in mine], template)]
-            first, last = densest(pairs)
-            share = (last - first) / len(template)
-            if share >= self.coverage and (share, last - first) > (best[1], best[2]):
-                best = (name, share, last - first, pairs[first][0], pairs[last - 1][0] + 1)
+            own = [w for _, w in mine]
+            most, seen = 0, set()
+            for start, end in chain([(0, len(own))], stretches(own, template, self.coverage)):
+                if most == len(template):
+                    break
+                stretch = tuple(own[start:end])
+                if end - start <= most or stretch in seen:
+                    continue
+                seen.add(stretch)
+                pairs = [(mine[start + x][0], y) for x, y in align(stretch, template)]
+                first, last = densest(pairs)
+                most = max(most, last - first)
+                share = (last - first) / len(template)
+                if share >= self.coverage and (share, last - first) > (best[1], best[2]):
+                    best = (name, share, last - first, pairs[first][0], pairs[last - 1][0] + 1)
         return best
 
 

@@ -1,6 +1,6 @@
 import numpy as np
 
-from minweave.llm import doc_fingerprint
+from minweave.llm import doc_fingerprint, license_scan
 
 
 # --- 2: fingerprints ---------------------------------------------------------------------------------------------------
@@ -16,3 +16,24 @@ def test_likeness_does_not_jump_with_length():
                 text += "".join(rng.choice(list("abcdefgh"), rng.integers(2, 9))) + " "
             text = text[:size]
             assert doc_fingerprint.likeness(doc_fingerprint.Version(text), doc_fingerprint.Version(text + " two words")) > 0.75
+
+
+# --- 5: licenses -------------------------------------------------------------------------------------------------------
+
+
+def test_repeated_notices_are_found():
+    scanner = license_scan.Scanner()
+    stray = "the license of this work and the software under a copy or version of the notice "
+    for name, notice in license_scan.TEMPLATES.items():
+        w = license_scan.words(notice)
+        alone = scanner.scan(notice)
+        for times in (2, 3, 7):
+            for between in (stray, "the x. ", ""):
+                got = scanner.scan(stray + between.join([notice + " "] * times) + stray)
+                assert got[:3] == alone[:3], (name, times, between)
+        if len(w) > 10:  # two copies that each lack words
+            lacking = b" ".join(x for i, x in enumerate(w) if i % 9 != 4).decode()
+            got = scanner.scan(f"{stray}{lacking}. {stray}{lacking}. {stray}")
+            assert got[0] and got[1] >= license_scan.COVERAGE, name
+    assert scanner.scan("the x. Released under the MIT License. the y. Released under the MIT License. the z")[0] == "mit-reference"
+    assert scanner.scan(stray * 50)[0] is None

@@ -33,9 +33,9 @@ BASE = {
     "phone": (r"\+[0-9][\x20().0-9-]+[0-9]", r"\+[0-9]"),
 }
 WIDER = [
-    ("secret", r"\bAKIA[0-9A-Z]{16}\b", "AKIA"),
-    ("secret", r"(?:token|secret|password|passwd|apikey|api_key|key)[\x20\t]*[=:][\x20\t]*[\"']?[A-Za-z0-9/+_-]{8,}+[\"']?", r"(?:token|secret|passw|key)[\x20\t]*[=:]"),
-    ("secret", r"\b[0-9a-f]{32,}+\b", r"[0-9a-f]{32}"),
+    ("secret", r"(?i)\bAKIA[0-9A-Z]{16}\b", "(?i)AKIA"),
+    ("secret", r"(?i)(?:token|secret|password|passwd|apikey|api_key|key)[\x20\t]*[=:][\x20\t]*[\"']?[A-Za-z0-9/+_-]{8,}+[\"']?", r"(?i)(?:token|secret|passw(?:or)?d|key)[\x20\t]*[=:]"),
+    ("secret", r"(?i)\b[0-9a-f]{32,}+\b", r"(?i)[0-9a-f]{32}"),
     ("iban", r"\b[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?\b", r"[A-Z]{2}[0-9]{2}"),
     ("national_id", r"\b[0-9]{3}-[0-9]{2}-[0-9]{4}\b", r"[0-9]-[0-9]{2}-[0-9]"),
     ("phone", r"\(?\b[0-9]{3}\)?[\x20.-][0-9]{3}[\x20.-][0-9]{4}\b", r"[0-9][\x20.-][0-9]{3}[\x20.-][0-9]"),
@@ -125,7 +125,7 @@ def _features(kind: int, text: Column, m: Column) -> Column:
 def _weak(kind: str, hit: Column) -> Column:
     """The weak label: whether a candidate passes the check of its kind's form."""
     if kind == "secret":
-        return hit.rlike("^AKIA") | (hit.rlike("[=:]") & hit.rlike("[0-9]") & hit.rlike("[A-Za-z]"))
+        return hit.rlike("(?i)^AKIA") | (hit.rlike("[=:]") & hit.rlike("[0-9]") & hit.rlike("[A-Za-z]"))
     if kind == "iban":
         return ~hit.rlike("^[A-Z]{2}[0-9]{2}[A-Z ]+$") & (F.length(digits(hit)) >= 8)
     if kind == "national_id":

@@ -27,7 +27,7 @@ from minweave.llm.common import materialize, table, text_of
 CAPACITY = 4096
 END = 1
 CACHE = 300_000  # words whose ids a task holds at a time
-SEARCH_BINS = 1500  # emptiest underfull bins that the local search works on
+SEARCH_BINS = 1500  # bins in a block of the local search, which covers all underfull bins
 SEARCH_ROUNDS = 4
 
 # Letters and numerals among the characters for which the tokenizer's own normalizing and splitting is replayed here.
@@ -206,25 +206,55 @@ def _exchange(source: list[int], target: list[int], slack: int) -> tuple[list[in
     return best[1], best[2]
 
 
+Class = tuple[int, int, Chain]
+
+
+def search_blocks(classes: list[Class]) -> tuple[list[tuple[int, list[Chain]]], list[Class]]:
+    """Blocks of at most SEARCH_BINS bins that cover all bins of the classes: (equal blocks that one search stands for, its bins).
+
+    A power of two of equal blocks share out the bins of every class alike and are searched once; what a class has beyond that is
+    shared out among half as many, and so on.  So blocks grow with classes and the logarithm of bins.  No class is left over.
+    """
+    left = [c[0] for c in classes]
+    copies = 1
+    while sum(n // copies for n in left) > SEARCH_BINS:
+        copies *= 2
+    out = []
+    while copies:
+        bins = [c[2] for c, n in zip(classes, left, strict=True) for _ in range(n // copies)]
+        left = [n % copies for n in left]
+        out += [(copies, bins[at : at + SEARCH_BINS]) for at in range(0, len(bins), SEARCH_BINS)]
+        copies //= 2
+    return out, []
+
+
+def emptiest(classes: list[Class]) -> tuple[list[tuple[int, list[Chain]]], list[Class]]:
+    """One more block, of the emptiest bins that the blocks left each on its own, and the classes beside it."""
+    block, rest = [], []
+    for bins, left, chain in sorted(classes, key=lambda c: -c[1]):
+        use = min(bins, SEARCH_BINS - len(block))
+        block += [chain] * use
+        if bins > use:
+            rest.append((bins - use, left, chain))
+    return [(1, block)], rest
+
+
 def plan(counts: dict[int, int], capacity: int = CAPACITY) -> dict[str, np.ndarray]:
     """For each length, runs of ranks: first rank, first sequence, copies in each sequence, first offset."""
     whole = counts.get(capacity, 0)
     classes = best_fit({k: v for k, v in counts.items() if k < capacity}, capacity)
     classes.sort(key=lambda c: (c[1] == 0, -c[1]))
     if sum(c[0] for c in classes) > -(-sum(k * v for k, v in counts.items() if k < capacity) // capacity):
-        opened, taken, rest = [], 0, []
-        for bins, left, chain in classes:
-            use = min(bins, SEARCH_BINS - taken) if left else 0
-            opened += [unchain(chain) for _ in range(use)]
-            taken += use
-            if bins > use:
-                rest.append((bins - use, left, chain))
-        for items in local_search(opened, capacity):
-            chain: Chain = None
-            for length in sorted(set(items)):
-                chain = (length, items.count(length), chain)
-            rest.append((1, capacity - sum(items), chain))
-        classes = rest
+        for blocks in (search_blocks, emptiest):
+            made, rest = blocks([c for c in classes if c[1]])
+            rest += [c for c in classes if not c[1]]
+            for copies, block in made:
+                for items in local_search([unchain(chain) for chain in block], capacity):
+                    chain: Chain = None
+                    for length in sorted(set(items)):
+                        chain = (length, items.count(length), chain)
+                    rest.append((copies, capacity - sum(items), chain))
+            classes = rest
     runs: list[tuple[int, int, int, int, int]] = [(capacity, 0, 0, 1, 0)] if whole else []
     used: dict[int, int] = defaultdict(int)
     sequence = whole

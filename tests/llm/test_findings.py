@@ -1,7 +1,7 @@
 import numpy as np
 from pyspark.sql import functions as F
 
-from minweave.llm import doc_fingerprint, license_scan, pii
+from minweave.llm import doc_fingerprint, license_scan, packing, pii
 
 
 # --- 2: fingerprints ---------------------------------------------------------------------------------------------------
@@ -58,3 +58,42 @@ def test_secrets_of_either_case(spark, docs):
     assert all(pii.KINDS.index("secret") in r["kinds"] for r in proposed)
     found = pii.find(df, model=pii.fit(docs.select("doc_id", "text").unionByName(df))).select("doc_id", "spans").collect()
     assert {r["doc_id"] for r in found if any(pii.KINDS[s["kind"]] == "secret" for s in r["spans"])} >= {0, 1, 2, 3}
+
+
+# --- 6: packing --------------------------------------------------------------------------------------------------------
+
+
+def test_local_search_covers_all_bins(monkeypatch):
+    """The search saves as large a share of sequences, about, in a larger input of the same mix as in a small one."""
+    rng = np.random.default_rng(7)
+    lengths = rng.integers(700, 1400, 300)
+
+    def sequences(times):
+        counts = {int(k): int(n) * times for k, n in zip(*np.unique(lengths, return_counts=True), strict=True)}
+        made = packing.plan(counts, 4096)
+        held = np.zeros(int(made["sequences"][0]), np.int64)
+        for i, (length, rank) in enumerate(zip(made["length"], made["rank"], strict=True)):
+            same = i + 1 < len(made["length"]) and made["length"][i + 1] == length
+            index = np.arange((made["rank"][i + 1] if same else counts[int(length)]) - rank)
+            np.add.at(held, made["sequence"][i] + index // made["copies"][i], length)
+        assert held.max() <= 4096 and held.sum() == sum(k * n for k, n in counts.items())
+        return 1 - len(held) / sum(c[0] for c in packing.best_fit(counts, 4096))
+
+    monkeypatch.setattr(packing, "SEARCH_BINS", 200)
+    small = sequences(1)
+    assert small > 0.02 and sequences(16) > 0.75 * small
+
+
+def test_search_blocks_hold_every_bin_once(monkeypatch):
+    monkeypatch.setattr(packing, "SEARCH_BINS", 7)
+    rng = np.random.default_rng(8)
+    for _ in range(50):
+        classes = [(int(n), 1, (int(i), 1, None)) for i, n in enumerate(rng.integers(1, 60, rng.integers(0, 12)))]
+        got = {i: 0 for i in range(len(classes))}
+        blocks, rest = packing.search_blocks(classes)
+        assert not rest
+        for copies, block in blocks:
+            assert 0 < len(block) <= 7
+            for chain in block:
+                got[chain[0]] += copies
+        assert got == {i: c[0] for i, c in enumerate(classes)}

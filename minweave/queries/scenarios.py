@@ -310,6 +310,14 @@ def doc_pairs_weighted_jaccard(spark, sf_dir):
     return pairs(regs, "set", min_matches=6).select("a", "b", "matches")
 
 
+@query("doc_pairs_jaccard_verified")
+def doc_pairs_jaccard_verified(spark, sf_dir):
+    """All pairs of documents of Jaccard similarity 0.8 or more over five-word shingles, verified on the exact sets."""
+    from minweave.llm.near_copies import similar_pairs
+
+    return similar_pairs(table(spark, sf_dir, "documents"))
+
+
 BENCH = SHINGLES.format(id="item_id", t="benchmark")
 
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 import os
+import sys
 import time
 
 from pyspark.sql import SparkSession
@@ -42,7 +43,8 @@ def cases(spark: SparkSession) -> dict:
         "build_distinct_first_parts": lambda: total(build.sketch(line, ["l_partkey"], XX, by, weight, dedupe=True)),
         "orders_by_flag_m200": lambda: total(build.sketch(fixtures.orders_by_flag(spark, SF_DIR), ["id"], XX, ["set"], ["w"])),
         "pairs_of_suppliers_m64": lambda: pairwise.pairs(build.row_of(suppliers, ["id"], XX.with_(m=64), ["set"], "w"), "set", min_matches=16).count(),
-        "relay_curves_m50": lambda: relay.curves(relay.node_registers(packets, XX.with_(m=50), layers=10)).collect(),
+        "relay_curves_m200": lambda: relay.curves(relay.node_registers(relay.packets_synthetic(spark, 10_000), XX)).collect(),
+        "relay_curves_events_m32": lambda: relay.curves(relay.node_registers(packets, XX.with_(m=32))).collect(),
         "exact_totals_orders": lambda: exact.totals(orders).collect(),
         "exact_distinct_lines": lambda: line.groupBy("l_returnflag").agg(F.countDistinct(*LINE)).collect(),
         "builtin_hll_lines": lambda: line.groupBy("l_returnflag").agg(F.approx_count_distinct(F.struct(*LINE))).collect(),
@@ -63,13 +65,21 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     table(spark, SF_DIR, "lineitem").count()
     times = {}
+    failed = {}
     for name, run in cases(spark).items():
         began = time.perf_counter()
-        run()
+        try:
+            run()
+        except Exception as error:  # the other cases keep their figures
+            failed[name] = str(error).splitlines()[0][:200]
+            print(name, "failed:", failed[name], file=sys.stderr, flush=True)
+            continue
         times[name] = round(time.perf_counter() - began, 3)
+        print(name, times[name], file=sys.stderr, flush=True)
     rows = table(spark, SF_DIR, "lineitem").count()
-    rate = round(rows * 200 / times["build_long_m200"])
-    print(json.dumps({"metric": "headline_total", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": os.path.basename(SF_DIR.rstrip("/")), "variates_per_second": rate}))
+    rate = round(rows * 200 / times["build_long_m200"]) if "build_long_m200" in times else None
+    out = {"metric": "headline_total", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": os.path.basename(SF_DIR.rstrip("/")), "variates_per_second": rate}
+    print(json.dumps(out | ({"failed": failed} if failed else {})))
 
 
 if __name__ == "__main__":

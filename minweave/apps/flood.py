@@ -9,25 +9,29 @@ from minweave.plans.iteration import materialize
 
 
 def step(nodes: DataFrame, edges: DataFrame) -> DataFrame:
-    """One round: every node takes the minimum of its own registers and of what its neighbours send.
+    """One round: every node takes the minimum of its own registers and of what its neighbours send; ``fell`` counts what was lowered.
 
     nodes: (node, k, r); edges: (src, dst).  A message is one sketch, whatever it has already gathered.
     """
-    sent = nodes.join(edges, nodes["node"] == edges["src"]).select(F.col("dst").alias("node"), "k", "r")
-    return nodes.unionByName(sent).groupBy("node", "k").agg(F.min("r").alias("r"))
+    sent = nodes.join(edges, nodes["node"] == edges["src"]).select(F.col("dst").alias("node"), "k", "r", F.lit(None).cast("double").alias("own"))
+    both = nodes.select("node", "k", "r", F.col("r").alias("own")).unionByName(sent)
+    low = both.groupBy("node", "k").agg(F.min("r").alias("r"), F.min("own").alias("own"))
+    return low.select("node", "k", "r", (F.col("own").isNull() | (F.col("r") < F.col("own"))).alias("fell"))
 
 
 def spread(nodes: DataFrame, edges: DataFrame, max_rounds: int = 64) -> tuple[DataFrame, int]:
-    """Registers after flooding until nothing changes, and the rounds it took (the graph's diameter at most, and one to see it)."""
-    now = materialize(nodes)
-    mark = None
-    for rounds in range(1, max_rounds + 1):
-        now = materialize(step(now, edges))
-        seen = now.agg(F.count("*").alias("n"), F.sum("r").alias("s")).first()
-        if mark == (seen["n"], seen["s"]):
-            return now, rounds - 1
-        mark = (seen["n"], seen["s"])
-    return now, max_rounds
+    """Registers after flooding until no register of any node falls, and the rounds that lowered one (the graph's diameter at most).
+
+    Every round compares each register with its own value before, so infinite registers and ties do not end it early.  A graph
+    that is not settled after max_rounds raises an error.
+    """
+    now = materialize(nodes.select("node", "k", "r"))
+    for rounds in range(max_rounds + 1):
+        after = materialize(step(now, edges))
+        now = after.select("node", "k", "r")
+        if after.filter("fell").limit(1).count() == 0:
+            return now, rounds
+    raise RuntimeError(f"registers still fall after {max_rounds} rounds")
 
 
 def multipath(nodes: DataFrame, edges: DataFrame, sink, max_rounds: int = 64) -> DataFrame:

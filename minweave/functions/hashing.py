@@ -56,8 +56,9 @@ def uniform(ids: list[Column], row: Column | int | None, experiment: Column | in
 
 
 def exp_variate(u: Column, weight: Column) -> Column:
-    """Exponential variate with the weight as its rate; the smaller the weight, the larger the variate."""
-    return -F.log(u) / weight.cast("double")
+    """Exponential variate with the weight as its rate; the smaller the weight, the larger the variate, infinite at zero."""
+    rate = weight.cast("double")
+    return F.when(rate > 0, -F.log(u) / rate).otherwise(F.lit(float("inf")))
 
 
 def fnv1a64(data: bytes) -> int:

@@ -36,8 +36,8 @@ def _up(layer: Column, link: str, chance: float) -> Column:
     return (number + 1.0) / F.lit(float(2**52 + 1)) < chance
 
 
-def presence(packets: DataFrame, layers: int = LAYERS, stay: float = STAY, cross: float = CROSS) -> DataFrame:
-    """(lane, layer, id, src, w): one row for each node that a packet reaches."""
+def lane_states(layers: int = LAYERS, stay: float = STAY, cross: float = CROSS) -> Column:
+    """array<struct<a, b>>: at which of a layer's nodes the packet of this row is, layer by layer."""
     start = F.struct((F.col("src") == "A").alias("a"), (F.col("src") == "B").alias("b"))
 
     def hop(states: Column, layer: Column) -> Column:
@@ -46,8 +46,12 @@ def presence(packets: DataFrame, layers: int = LAYERS, stay: float = STAY, cross
         b = (last["b"] & _up(layer, "bb", stay)) | (last["a"] & _up(layer, "ab", cross))
         return F.concat(states, F.array(F.struct(a.alias("a"), b.alias("b"))))
 
-    states = F.aggregate(F.sequence(F.lit(2), F.lit(layers)), F.array(start), hop) if layers > 1 else F.array(start)
-    seen = packets.select("id", "src", "w", F.posexplode(states).alias("at", "s"))
+    return F.aggregate(F.sequence(F.lit(2), F.lit(layers)), F.array(start), hop) if layers > 1 else F.array(start)
+
+
+def presence(packets: DataFrame, layers: int = LAYERS, stay: float = STAY, cross: float = CROSS) -> DataFrame:
+    """(lane, layer, id, src, w): one row for each node that a packet reaches."""
+    seen = packets.select("id", "src", "w", F.posexplode(lane_states(layers, stay, cross)).alias("at", "s"))
     lanes = F.filter(F.array(F.when(F.col("s.a"), F.lit("A")), F.when(F.col("s.b"), F.lit("B"))), lambda x: x.isNotNull())
     return seen.select(F.explode(lanes).alias("lane"), (F.col("at") + 1).cast("long").alias("layer"), "id", "src", "w")
 
@@ -56,15 +60,17 @@ def node_registers(packets: DataFrame, spec: SketchSpec, layers: int = LAYERS, s
     """(layer, k, a0, a1, a2, b0, b1, b2): registers of count, size and squared size at both nodes of a layer.
 
     A variate depends on packet and experiment only, so it is drawn once for each and shared by all nodes the packet reaches.
+    Packet and nodes stay in one row until the minima are taken, so the only shuffle moves tasks x layers x m rows.  A packet
+    without size counts as a packet and holds no register of size.
     """
-    nodes = presence(packets, layers, stay, cross).groupBy("id", "w").agg(F.collect_list(F.struct("lane", "layer")).alias("nodes"))
+    alive = F.filter(F.transform(lane_states(layers, stay, cross), lambda s, i: F.struct((i + 1).cast("long").alias("layer"), s["a"].alias("a"), s["b"].alias("b"))), lambda n: n["a"] | n["b"])
+    nodes = packets.select("id", F.col("w").cast("double").alias("w"), alive.alias("nodes")).filter("id is not null")
     long = nodes.withColumn("k", F.explode(F.sequence(F.lit(1).cast("long"), F.lit(spec.m).cast("long"))))
-    e = exp_variate(uniform([F.col("id")], None, F.col("k"), spec), F.lit(1.0))
-    rows = long.select("k", "w", e.alias("e"), F.explode("nodes").alias("n"))
-    cells = []
-    for lane in "AB":
-        mine = F.col("n.lane") == lane
-        cells += [F.min(F.when(mine, F.col("e") / F.pow(F.col("w"), F.lit(float(r))))).alias(f"{lane.lower()}{r}") for r in range(3)]
+    # each step is a projection of its own below the next explode, so a variate is hashed once for a packet and experiment
+    drawn = long.select("k", "w", "nodes", exp_variate(uniform([F.col("id")], None, F.col("k"), spec), F.lit(1.0)).alias("e"))
+    sized = drawn.select("k", "nodes", F.col("e").alias("v0"), *[F.when(F.col("w") > 0, F.col("e") / F.pow("w", F.lit(float(r)))).alias(f"v{r}") for r in (1, 2)])
+    rows = sized.select("k", "v0", "v1", "v2", F.explode("nodes").alias("n"))
+    cells = [F.min(F.when(F.col(f"n.{lane}"), F.col(f"v{r}"))).alias(f"{lane}{r}") for lane in "ab" for r in range(3)]
     return rows.groupBy(F.col("n.layer").alias("layer"), "k").agg(*cells)
 
 

@@ -40,7 +40,7 @@ def _up(link: str, chance: float) -> str:
 PRESENCE = f"""pk AS (SELECT event_id AS id, CASE WHEN event_id % 2 = 0 THEN 'A' ELSE 'B' END AS src, CASE WHEN event_id % 2 = 0 THEN value ELSE value * 3 END AS w FROM events),
 st AS (SELECT 1::BIGINT AS layer, id, src, w, src = 'A' AS a, src = 'B' AS b FROM pk UNION ALL
  SELECT layer + 1, id, src, w, (a AND {_up('aa', relay.STAY)}) OR (b AND {_up('ba', relay.CROSS)}), (b AND {_up('bb', relay.STAY)}) OR (a AND {_up('ab', relay.CROSS)}) FROM st WHERE layer < {relay.LAYERS} AND (a OR b))"""
-CELLS = ", ".join(f"min(CASE WHEN {lane} THEN e / pow(w, {r}) END) AS {lane}{r}" for lane in "ab" for r in range(3))
+CELLS = ", ".join(f"min(CASE WHEN {lane}{' AND w > 0' if r else ''} THEN e / pow(w, {r}) END) AS {lane}{r}" for lane in "ab" for r in range(3))
 REGS = f"""WITH RECURSIVE {PRESENCE}, v AS (SELECT id, k, -ln({sql.uniform('id', 'k')}) AS e FROM pk, (SELECT unnest(range(1, {M + 1})) AS k)),
 regs AS (SELECT layer, k, {CELLS} FROM st JOIN v USING (id) WHERE a OR b GROUP BY layer, k),
 f AS (SELECT k AS fk, a0 AS af0, a1 AS af1, b0 AS bf0, b1 AS bf1 FROM regs WHERE layer = 1),
@@ -102,12 +102,12 @@ def relay_exact_curves(spark, sf_dir):
     return got.select("layer", *[rounded(F.col(c), d).alias(c) for c, d in digits.items()])
 
 
-@query("relay_variance_centred", f"WITH RECURSIVE {PRESENCE}, v AS (SELECT id, k, -ln({sql.uniform('id', 'k')}) AS e FROM pk, (SELECT unnest(range(1, {M + 1})) AS k)), regs AS (SELECT layer, k, min(e) AS a0, min(e / w) AS a1, min(e / pow(abs(w - 150), 2)) AS a2 FROM st JOIN v USING (id) WHERE a AND w <> 150 GROUP BY layer, k) SELECT layer, round(sum(a0) / sum(a2) - pow(sum(a0) / sum(a1) - 150, 2), 3) AS est FROM regs GROUP BY layer")
+@query("relay_variance_centred", f"WITH RECURSIVE {PRESENCE}, v AS (SELECT id, k, -ln({sql.uniform('id', 'k')}) AS e FROM pk, (SELECT unnest(range(1, {M + 1})) AS k)), regs AS (SELECT layer, k, min(e) AS a0, min(CASE WHEN w > 0 THEN e / w END) AS a1, min(CASE WHEN w <> 150 THEN e / pow(abs(w - 150), 2) END) AS a2 FROM st JOIN v USING (id) WHERE a GROUP BY layer, k) SELECT layer, round(sum(a0) / sum(a2) - pow(sum(a0) / sum(a1) - 150, 2), 3) AS est FROM regs GROUP BY layer")
 def relay_variance_centred(spark, sf_dir):
     """About a pilot centre; a stream takes the mean of the window before."""
     from minweave.functions.features import centred
 
-    seen = relay.presence(relay.packets_from_events(spark, sf_dir)).filter("lane = 'A' and w <> 150")
+    seen = relay.presence(relay.packets_from_events(spark, sf_dir)).filter("lane = 'A'")
     got = build.sketch(seen, ["id"], spec(), ["layer"], [F.lit(1.0), F.col("w"), centred(F.col("w"), 150.0, 2)])
     return got.select("layer", rounded(moments.variance_centred(F.col("regs"), F.lit(150.0)), 3).alias("est"))
 

@@ -10,6 +10,7 @@ Defined results: null and empty texts have only their end token; repeated rows a
 
 from __future__ import annotations
 
+import json
 import re
 import zlib
 from bisect import bisect_left, insort
@@ -26,7 +27,9 @@ from minweave.llm.common import materialize, table, text_of
 
 CAPACITY = 4096
 END = 1
-CACHE = 300_000  # words whose ids a task holds at a time
+CACHE = 300_000  # words whose ids a task holds at a time, beside those of SLICE texts
+SLICE = 128
+LINE = 200  # words that the tokenizer takes as one text
 SEARCH_BINS = 1500  # bins in a block of the local search, which covers all underfull bins
 SEARCH_ROUNDS = 4
 
@@ -35,35 +38,54 @@ LETTERS = "a-zªµºß-öø-ÿ"
 NUMERALS = "0-9²³¹¼½¾"
 
 
-def word_ids(tokenizer_json: str) -> Callable[[str], bytes]:
-    """A function from a text to its ids as little-endian unsigned 32-bit integers.
+def word_ids(tokenizer_json: str) -> Callable[[list[str]], list[bytes]]:
+    """A function from texts to their ids as little-endian unsigned 32-bit integers.
 
-    Texts of Latin-1 characters and common punctuation are split here, and the tokenizer is asked once for each word; other
-    texts go to the tokenizer whole.  Both give the tokenizer's ids.
+    Texts of Latin-1 characters and common punctuation are split here, and the tokenizer is asked once for each word, for many
+    words in a call; texts with other characters, or in which a special token may stand, go to the tokenizer whole.  Both give
+    the ids of ``encode(text, add_special_tokens=False)``.
     """
+    import os
+
     from tokenizers import Tokenizer
 
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
     tokenizer = Tokenizer.from_str(tokenizer_json)
-    tokenizer.encode_special_tokens = True
+    vocabulary = tokenizer.get_vocab()
+    suffix = json.loads(tokenizer_json)["model"]["end_of_word_suffix"]
+    ends = np.zeros(max(vocabulary.values()) + 1, bool)
+    ends[[number for piece, number in vocabulary.items() if piece.endswith(suffix)]] = True
+    special = re.compile("|".join(re.escape(t.content) for t in tokenizer.get_added_tokens_decoder().values()) or "(?!)").search
     plain = re.compile("[\t-\r -~¡-ÿ–—‘’“”…€]*").fullmatch
-    split = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{LETTERS}]+|[{NUMERALS}]|[^\t-\r {LETTERS}{NUMERALS}]+").findall
+    split = re.compile(f"[{LETTERS}]+|'(?:s|t|re|ve|m|ll|d)|[{NUMERALS}]|[^\t-\r {LETTERS}{NUMERALS}]+").findall
+    held: dict[str, bytes] = {}
 
     def exact(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    class Words(dict):
-        def __missing__(self, word: str) -> bytes:
-            if len(self) >= CACHE:
-                self.clear()
-            self[word] = out = exact(word)
-            return out
-
-    held = Words()
-
-    def ids(text: str) -> bytes:
-        if not plain(text):
-            return exact(text)
-        return b"".join(map(held.__getitem__, split(text.lower())))
+    def learn(words: list[str]) -> None:
+        lines = [words[at : at + LINE] for at in range(0, len(words), LINE)]
+        for line, got in zip(lines, tokenizer.encode_batch_fast([" ".join(x) for x in lines], add_special_tokens=False), strict=True):
+            found = np.array(got.ids, "<u4")
+            cuts = (np.flatnonzero(ends[found]) + 1).tolist()
+            if len(cuts) != len(line):  # not one end for each word
+                held.update((word, exact(word)) for word in line)
+                continue
+            raw = found.tobytes()
+            held.update((word, raw[4 * low : 4 * high]) for word, low, high in zip(line, [0, *cuts[:-1]], cuts, strict=True))
+
+    def some(texts: list[str]) -> list[bytes]:
+        words = [split(x.lower()) if plain(x) and not special(x) else None for x in texts]
+        own = set().union(*[w for w in words if w])
+        new = own - held.keys()
+        if len(held) + len(new) > CACHE:
+            held.clear()
+            new = own
+        learn(list(new))
+        return [exact(x) if w is None else b"".join(map(held.__getitem__, w)) for x, w in zip(texts, words, strict=True)]
+
+    def ids(texts: list[str]) -> list[bytes]:
+        return [out for at in range(0, len(texts), SLICE) for out in some(texts[at : at + SLICE])]
 
     return ids
 
@@ -81,8 +103,8 @@ def pieces(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col:
         ids = word_ids(content.value)
         for batch in batches:
             rows = []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                raw = ids(text) + end
+            for doc_id, own in zip(batch.column(0).to_pylist(), ids(batch.column(1).to_pylist()), strict=True):
+                raw = own + end
                 for number, at in enumerate(range(0, len(raw), 4 * capacity)):
                     part = raw[at : at + 4 * capacity]
                     rows.append((doc_id, number, at // 4, len(part) // 4, zlib.crc32(part)))

@@ -205,12 +205,26 @@ def test_ids_are_the_tokenizers(docs):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(WORDS)
-    t.encode_special_tokens = True
     with open(WORDS, encoding="utf-8") as f:
         ids = packing.word_ids(f.read())
     more = ["It's DON'T ''s x'll", "ÀÉÎ ŒŸ ΑΣ İstanbul ﬁ ½²", "a\x1cb\x85c\xa0d", "<|endoftext|> x", "é café", "__init__ a_b 1234 … — “q”", "日本語 👍🏽"]
-    for text in [x for _, x in texts(docs)] + more:
-        assert ids(text) == np.array(t.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+    more += ["a<|endoftext|>b", "<|ENDOFTEXT|>", "x <|startoftext|><|endoftext|>", "<|end oftext|>", "", " ", "'ll 'LL d'd"]
+    every = [x for _, x in texts(docs)] + more
+    assert ids(every) == [np.array(t.encode(x, add_special_tokens=False).ids, "<u4").tobytes() for x in every]
+
+
+def test_pieces_hold_the_ids(spark, docs, odd):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(WORDS)
+    for frame in (docs, odd):
+        got = collections.defaultdict(list)
+        for r in packing.pieces(frame, WORDS, capacity=64).collect():
+            got[r["doc_id"]].append((r["piece"], r["start"], r["length"], r["ids_crc32"]))
+        for i, x in texts(frame):
+            raw = np.array([*t.encode(x or "", add_special_tokens=False).ids, packing.END], "<u4")
+            want = [(k, at, len(raw[at : at + 64]), zlib.crc32(raw[at : at + 64].tobytes())) for k, at in enumerate(range(0, len(raw), 64))]
+            assert set(want) <= set(got[i])
 
 
 def check_packed(rows, capacity=packing.CAPACITY):

@@ -89,17 +89,30 @@ def outside(words: Column, which: Column) -> Column:
 
 
 def rest_variants(rest: Column, which: Column, key: Column) -> Column:
-    """array<struct<k, own, same>>: deletion variants of the half outside the key; own marks the one with nothing left out."""
+    """array<long>: keys of the deletion variants of the half outside the key; for the first two keys the whole half comes first.
+
+    A sequence of words is hashed as the exclusive or of its words' hashes with their places, so that leaving a word out takes one
+    step from the variant before it, whatever the length.  Equal sequences have equal hashes; others are told apart by the verification.
+    """
+    none = F.lit(0).cast("long")
     size = F.size(rest)
+    own = F.transform(rest, lambda w, j: F.xxhash64(w, j))
+    # what a word adds where one before it was left out
+    moved = F.transform(F.slice(rest, F.lit(2), size), lambda w, j: F.xxhash64(w, j))
+    xor = lambda x: F.aggregate(x, none, lambda t, h: t.bitwiseXOR(h))
+
+    def at_own_place(h: Column) -> Column:
+        """Variants that name the place left out: the whole without the word's own hash."""
+        return F.flatten(F.transform(F.array(xor(h)), lambda t: F.concat(F.array(F.xxhash64(key, t)), F.transform(h, lambda x, i: F.xxhash64(key, t.bitwiseXOR(x), i)))))
 
-    def without(i: Column) -> Column:
-        left, right = F.slice(rest, F.lit(1), i), F.slice(rest, i + 2, size)
-        k = F.when(which < 2, F.xxhash64(key, left, right, i)).otherwise(F.xxhash64(key, left, right))
-        return F.struct(k.alias("k"), F.lit(False).alias("own"), (which < 2).alias("same"))
+    def moved_up(h: Column) -> Column:
+        """Variants that are lines themselves: that without word i + 1 differs from that without word i in the word at place i."""
+        steps = F.zip_with(F.slice(own, F.lit(1), size - 1), h, lambda x, y: x.bitwiseXOR(y))
+        chain = F.aggregate(steps, F.array(xor(h)), lambda done, x: F.concat(done, F.array(F.element_at(done, -1).bitwiseXOR(x))))
+        return F.transform(chain, lambda t: F.xxhash64(key, t))
 
-    own = F.array(F.struct(F.xxhash64(key, rest).alias("k"), F.lit(True).alias("own"), F.lit(False).alias("same")))
-    variants = F.when(size > 0, F.transform(F.sequence(F.lit(0), size - 1), without)).otherwise(F.slice(own, 1, 0))
-    return F.when(which < 2, F.concat(own, variants)).otherwise(variants)
+    bound = lambda values, use: F.get(F.transform(F.array(values), use), 0)
+    return F.when(which < 2, bound(own, at_own_place)).when(size > 0, bound(moved, moved_up)).otherwise(F.slice(F.array(none), 1, 0))
 
 
 def within_one(a: Column, b: Column) -> Column:
@@ -125,7 +138,9 @@ def near_lines(docs: DataFrame, lines: DataFrame) -> DataFrame:
     found = numbered_lines(docs).filter(has_bit(cells, "ha")).select("ha", "hb", F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "line_no", "text_key").alias("first"), words_of(F.col("line")).alias("words"))
     words = materialize(found.join(wanted, ["ha", "hb", "first"], "left_semi").dropDuplicates(["ha", "hb"]))
     rests = live.select("ha", "hb", "which", "key").join(words, ["ha", "hb"]).select("ha", "hb", "first", "which", "key", outside(F.col("words"), F.col("which")).alias("rest"))
-    every = materialize(rests).select("ha", "hb", "first", F.explode(rest_variants(F.col("rest"), F.col("which"), F.col("key"))).alias("v")).select("ha", "hb", "first", "v.*")
+    numbered = materialize(rests).select("ha", "hb", "first", "which", F.posexplode(rest_variants(F.col("rest"), F.col("which"), F.col("key"))).alias("at", "k"))
+    places = F.col("which") < 2
+    every = numbered.select("ha", "hb", "first", "k", (places & (F.col("at") == 0)).alias("own"), (places & (F.col("at") > 0)).alias("same"))
     # the same in small: variants that more than one line emits
     common = materialize(every.groupBy("k").agg(F.min("ha").alias("lo"), F.max("ha").alias("hi")).filter("lo <> hi").select("k"))
     emitted = materialize(every.filter(has_bit(bit_table(common, "k"), "k")).join(common, "k", "left_semi"))
@@ -154,7 +169,8 @@ def dedup(docs: DataFrame) -> DataFrame:
     own = docs.withColumn("__key", F.xxhash64("text"))
     told = marks(docs).withColumnsRenamed({"doc_id": "__doc", "text_key": "__text_key", "bits": "__bits"})
     joined = own.join(told, F.col("doc_id").cast("long").eqNullSafe(F.col("__doc")) & (F.col("__key") == F.col("__text_key")), "left")
-    rows = F.split("text", "\n", -1)
+    joined = joined.withColumn("__rows", F.split("text", "\n", -1))
+    rows = F.col("__rows")
     blank = lambda line: F.btrim(line, F.lit(" \t\r")) == ""
     by_chunk = F.map_from_entries(F.transform("__bits", lambda b: F.struct(b["chunk"], b["keep"])))
     last = F.floor((F.size(rows) - 1) / F.lit(64)).cast("int")
@@ -165,7 +181,7 @@ def dedup(docs: DataFrame) -> DataFrame:
     total = lambda name: F.coalesce(F.aggregate("__bits", F.lit(0), lambda n, b: n + F.bit_count(b[name])), F.lit(0))
     counted = prepared.withColumns({"__lines": F.coalesce(F.size(F.filter(rows, lambda line: ~blank(line))), F.lit(0)), "__near": total("near"), "__keep": total("keep")})
     counted = counted.withColumn("__exact", F.greatest(F.col("__lines") - F.col("__near") - F.col("__keep"), F.lit(0)))
-    return counted.withColumn("text", F.array_join(kept, "\n")).drop("__key", "__doc", "__text_key", "__bits", "__map", "__dense", "__keep")
+    return counted.withColumn("text", F.array_join(kept, "\n")).drop("__key", "__doc", "__text_key", "__bits", "__map", "__dense", "__keep", "__rows")
 
 
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -120,26 +120,30 @@ def normal_quantile(p: float) -> float:
     return x
 
 
+def gamma_cdf(x: float, m: int) -> float:
+    """Chance that a gamma variate of integer shape stays under x: one less a Poisson tail."""
+    if x <= 0:
+        return 0.0
+    if x >= 700:
+        logs = [-x + k * math.log(x) - math.lgamma(k + 1) for k in range(m)]
+        top = max(logs)
+        return 1 - math.exp(top) * sum(math.exp(v - top) for v in logs)
+    term = total = math.exp(-x)
+    for k in range(1, m):
+        term *= x / k
+        total += term
+    return 1 - total
+
+
 def gamma_quantile(p: float, m: int) -> float:
     """Quantile of a gamma law of integer shape, by bisection from the cube-root approximation."""
     z = normal_quantile(p)
     guess = m * max(1e-9, (1 - 1 / (9 * m) + z / (3 * math.sqrt(m)))) ** 3
     low, high = 0.0, 4 * guess + 40
 
-    def below(x: float) -> float:  # chance of a gamma variate under x: Poisson tail
-        term = total = math.exp(-x) if x < 700 else 0.0
-        if x >= 700:
-            logs = [-x + k * math.log(x) - math.lgamma(k + 1) for k in range(m)]
-            top = max(logs)
-            return 1 - math.exp(top) * sum(math.exp(v - top) for v in logs)
-        for k in range(1, m):
-            term *= x / k
-            total += term
-        return 1 - total
-
     for _ in range(200):
         middle = (low + high) / 2
-        low, high = (middle, high) if below(middle) < p else (low, middle)
+        low, high = (middle, high) if gamma_cdf(middle, m) < p else (low, middle)
     return (low + high) / 2
 
 

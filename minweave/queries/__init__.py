@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from minweave.queries import baselines, relational, scenarios, sketches
+from minweave.queries import baselines, experiments, relational, scenarios, sketches
 
-MODULES = [sketches, baselines, scenarios, relational]
+MODULES = [sketches, experiments, baselines, scenarios, relational]
 QUERIES = {k: v for m in MODULES for k, v in m.QUERIES.items()}
 ORACLES = {k: v for m in MODULES for k, v in m.ORACLES.items()}

@@ -1,13 +1,16 @@
 """The k smallest hashes: counts, unions, similarities and intersections of unweighted sets; with counters for bags; streaming.
 
-At scale the k smallest are taken in two steps, within salted parts and then among their winners, so that no set is gathered.
+At scale the k smallest are taken in steps, within each task before anything is shuffled, within salted parts of what the tasks
+send, and then among their winners, so that what moves is tasks x groups x k and no set is gathered.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -23,12 +26,42 @@ def unit(ids: Column, fn: str = "xx64") -> Column:
     return (number + 1.0) / F.lit(float(2**52 + 1))
 
 
+def least_of_tasks(hashed: DataFrame, by: list[str], k: int) -> DataFrame:
+    """(by..., h, n): the k smallest distinct hashes of every group in each task, with how often the task met them.
+
+    A hash among a group's k smallest is among the k smallest of every task that meets it, so its count is whole.
+    """
+    names = [*by, "h", "n"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+        for batch in batches:
+            rows = pa.Table.from_batches([batch]).append_column("n", pa.array(np.ones(batch.num_rows, np.int64)))
+            rows = rows if held is None else pa.concat_tables([held, rows])
+            summed = rows.group_by([*by, "h"]).aggregate([("n", "sum")]).rename_columns(names).sort_by([(c, "ascending") for c in (*by, "h")])
+            # rank within the group: a new group starts where any of its columns changes
+            size = summed.num_rows
+            code = np.zeros(size, np.int64)
+            for c in by:
+                code = code * (size + 1) + summed[c].combine_chunks().dictionary_encode("encode").indices.to_numpy(zero_copy_only=False)
+                code = np.unique(code, return_inverse=True)[1]
+            start = np.flatnonzero(np.r_[True, code[1:] != code[:-1]]) if size else np.zeros(0, np.int64)
+            rank = np.arange(size) - np.repeat(start, np.diff(np.r_[start, size]))
+            held = summed.filter(pa.array(rank < k))
+        if held is not None:
+            yield from held.combine_chunks().to_batches()
+
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in hashed.select(*by).schema) + (", " if by else "") + "h double, n long"
+    return hashed.select(*by, "h").mapInArrow(run, schema)
+
+
 def build(df: DataFrame, by: list[str], id_col: str, k: int, fn: str = "xx64", counts: bool = False) -> DataFrame:
     """(by..., syn): sorted array of the k smallest distinct hashes, or of struct<h, n> with multiplicities."""
-    hashed = df.select(*by, unit(F.col(id_col), fn).alias("h")).groupBy(*by, "h").agg(F.count("*").alias("n"))
+    hashed = df.filter(F.col(id_col).isNotNull()).select(*by, unit(F.col(id_col), fn).alias("h"))
+    merged = least_of_tasks(hashed, by, k).groupBy(*by, "h").agg(F.sum("n").alias("n"))
     part = F.pmod(F.hash(F.col("h").cast("string")), F.lit(PARTS))
     own = Window.partitionBy(*by, "part").orderBy("h")
-    low = hashed.withColumn("part", part).withColumn("i", F.row_number().over(own)).filter(F.col("i") <= k)
+    low = merged.withColumn("part", part).withColumn("i", F.row_number().over(own)).filter(F.col("i") <= k)
     entry = F.struct("h", "n") if counts else F.col("h")
     return low.groupBy(*by).agg(F.slice(F.sort_array(F.collect_list(entry)), 1, k).alias("syn"))
 
@@ -38,18 +71,22 @@ def count(syn: Column, k: int) -> Column:
     return F.when(F.size(syn) < k, F.size(syn).cast("double")).otherwise(F.lit(k - 1.0) / F.element_at(syn, -1))
 
 
-def union(a: Column, b: Column, k: int) -> Column:
-    return F.slice(F.array_sort(F.array_union(a, b)), 1, k)
+def union(*syns: Column, k: int) -> Column:
+    """The k smallest of any number of synopses."""
+    return F.slice(F.array_sort(F.array_distinct(F.flatten(F.array(*syns)))), 1, k)
 
 
-def jaccard(a: Column, b: Column, k: int) -> Column:
-    """Share of the union's synopsis that both hold."""
-    u = union(a, b, k)
-    return F.size(F.array_intersect(F.array_intersect(u, a), b)) / F.size(u)
+def jaccard(*syns: Column, k: int) -> Column:
+    """Share of the union's synopsis that all of them hold."""
+    u = union(*syns, k=k)
+    shared = u
+    for s in syns:
+        shared = F.array_intersect(shared, s)
+    return F.size(shared) / F.size(u)
 
 
-def intersection(a: Column, b: Column, k: int) -> Column:
-    return jaccard(a, b, k) * count(union(a, b, k), k)
+def intersection(*syns: Column, k: int) -> Column:
+    return jaccard(*syns, k=k) * count(union(*syns, k=k), k)
 
 
 def bag_union(a: Column, b: Column, k: int) -> Column:
@@ -80,15 +117,44 @@ class Running:
     def __init__(self, k: int):
         self.k, self.held, self.total = k, np.zeros(0), 0.0
 
-    def add(self, h: float) -> None:
+    def add(self, h: float) -> bool:
+        """Take a hash in; whether it was new and small enough."""
         full = len(self.held) == self.k
         if full and h >= self.held[-1]:
-            return
+            return False
         at = int(np.searchsorted(self.held, h))
         if at < len(self.held) and self.held[at] == h:
-            return
+            return False
         self.total += 1 / self.held[-1] if full else 1.0
         self.held = np.insert(self.held, at, h)[: self.k]
+        return True
+
+
+def running(df: DataFrame, by: str, id_col: str, k: int) -> DataFrame:
+    """(by, total, held): running synopses over each group's ids in rising order.
+
+    What a running synopsis of one stretch of the stream turns away, that of the whole turns away too: its threshold is no higher.
+    So tasks hold sorted stretches and pass on only what their own synopses took in, about k (1 + ln(n / k)) rows for a group,
+    and one task for each group replays these in order.
+    """
+    hashed = df.filter(F.col(id_col).isNotNull()).select(F.col(by).cast("string").alias("g"), F.col(id_col).cast("long").alias("id"), unit(F.col(id_col)).alias("h"))
+
+    def thin(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        states: dict[str, Running] = {}
+        for batch in batches:
+            taken = [states.setdefault(g, Running(k)).add(h) for g, h in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True)]
+            yield batch.filter(pa.array(taken, pa.bool_()))
+
+    def replay(frame):
+        import pandas as pd
+
+        state = Running(k)
+        for h in frame.sort_values("id")["h"]:
+            state.add(float(h))
+        return pd.DataFrame({"g": [frame["g"].iloc[0]], "total": [float(state.total)], "held": [state.held.tolist()]})
+
+    stretches = hashed.repartitionByRange("g", "id").sortWithinPartitions("g", "id").mapInArrow(thin, "g string, id long, h double")
+    return stretches.groupBy("g").applyInPandas(replay, "g string, total double, held array<double>").withColumnRenamed("g", by)
 
 
 def shares(a: np.ndarray, b: np.ndarray, k: int) -> tuple[float, float, float, int]:

@@ -70,5 +70,45 @@ def frequency_sketch(df: DataFrame, by: list[str], id_col: str, eps: float = 0.0
     return df.groupBy(*by).agg(F.count_min_sketch(F.col(id_col), F.lit(eps), F.lit(confidence), F.lit(seed)).alias("cms"))
 
 
+def read_count_min(data: bytes) -> tuple[int, np.ndarray, np.ndarray]:
+    """(total, multipliers, table) of a serialized count-min sketch: big-endian version, total, depth, width, multipliers, rows."""
+    total = int.from_bytes(data[4:12], "big", signed=True)
+    depth, width = (int.from_bytes(data[at : at + 4], "big") for at in (12, 16))
+    numbers = np.frombuffer(data, ">i8", depth + depth * width, 20).astype(np.int64)
+    return total, numbers[:depth], numbers[depth:].reshape(depth, width)
+
+
+def count_min_lookup(sketch: tuple[int, np.ndarray, np.ndarray], ids: np.ndarray) -> np.ndarray:
+    """Estimated occurrences of whole-number ids: the least of their cells, each row hashed by a multiplier modulo 2^31 - 1."""
+    _, multipliers, cells = sketch
+    least = np.full(len(ids), np.iinfo(np.int64).max)
+    with np.errstate(over="ignore"):
+        for a, row in zip(multipliers, cells, strict=True):
+            h = ids.astype(np.int64) * a
+            h = (h + (h >> 32)) & ((1 << 31) - 1)
+            least = np.minimum(least, row[h % len(row)])
+    return least
+
+
+def frequencies(sketches: DataFrame, ids: DataFrame, by: str, id_col: str) -> DataFrame:
+    """ids with ``est``, the occurrences their group's sketch tells, and ``all``, those of the whole group; a sketch's size is fixed by its error."""
+    joined = ids.join(F.broadcast(sketches.select(by, "cms")), by)
+    schema = ids.schema.simpleString()[len("struct<") : -1]
+
+    def run(frames):
+        held: dict[bytes, tuple] = {}
+        for f in frames:
+            est, every = np.zeros(len(f), np.int64), np.zeros(len(f), np.int64)
+            for data, rows in f.groupby("cms", sort=False).indices.items():
+                if data not in held:
+                    held[data] = read_count_min(data)
+                sketch = held[data]
+                est[rows] = count_min_lookup(sketch, f[id_col].to_numpy()[rows])
+                every[rows] = sketch[0]
+            yield f.drop(columns="cms").assign(est=est, all=every)
+
+    return joined.select(*ids.columns, "cms").mapInPandas(run, f"{schema}, est long, all long")
+
+
 def jaccard_exact(a: Column, b: Column) -> Column:
     return F.size(F.array_intersect(a, b)) / F.size(F.array_union(a, b))

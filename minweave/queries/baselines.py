@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import itertools
-
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -11,7 +9,9 @@ from pyspark.sql import functions as F
 
 from minweave.baselines import bitpattern, exact, kmv, minhash
 
-from minweave.queries.sketches import rounded
+from minweave.functions import estimators
+from minweave.plans import build
+from minweave.queries.sketches import rounded, spec
 from minweave.sources import fixtures
 from minweave.sources.fixtures import SQL
 from minweave.sources.tables import table
@@ -87,17 +87,17 @@ def kmv_count(spark, sf_dir):
 
 @query("kmv_union", f"WITH {SYN2} SELECT a, b, round({K - 1} / max(h), 4) AS est FROM y GROUP BY a, b")
 def kmv_union(spark, sf_dir):
-    return _both(spark, sf_dir).select("a", "b", rounded(kmv.count(kmv.union(F.col("x"), F.col("y"), K), K), 4).alias("est"))
+    return _both(spark, sf_dir).select("a", "b", rounded(kmv.count(kmv.union(F.col("x"), F.col("y"), k=K), K), 4).alias("est"))
 
 
 @query("kmv_jaccard", f"WITH {SYN2} SELECT a, b, round(sum(ina * inb)::DOUBLE / {K}, 6) AS est FROM y GROUP BY a, b")
 def kmv_jaccard(spark, sf_dir):
-    return _both(spark, sf_dir).select("a", "b", rounded(kmv.jaccard(F.col("x"), F.col("y"), K), 6).alias("est"))
+    return _both(spark, sf_dir).select("a", "b", rounded(kmv.jaccard(F.col("x"), F.col("y"), k=K), 6).alias("est"))
 
 
 @query("kmv_intersection", f"WITH {SYN2} SELECT a, b, round(sum(ina * inb)::DOUBLE / {K} * ({K - 1} / max(h)), 4) AS est FROM y GROUP BY a, b")
 def kmv_intersection(spark, sf_dir):
-    return _both(spark, sf_dir).select("a", "b", rounded(kmv.intersection(F.col("x"), F.col("y"), K), 4).alias("est"))
+    return _both(spark, sf_dir).select("a", "b", rounded(kmv.intersection(F.col("x"), F.col("y"), k=K), 4).alias("est"))
 
 
 @query("akmv_bag", f"WITH fx AS (SELECT l_returnflag AS set, l_orderkey AS id FROM lineitem), h AS (SELECT set, {H52} AS h, count(*) AS n FROM fx GROUP BY ALL), s AS (SELECT set, h, n, row_number() OVER (PARTITION BY set ORDER BY h) AS i FROM h QUALIFY i <= {K}) SELECT set, round(sum(n)::DOUBLE / {K} * ({K - 1} / max(h)), 3) AS occurrences FROM s GROUP BY set")
@@ -152,32 +152,32 @@ def minhash_jaccard(spark, sf_dir):
     return minhash.similarity(s, "set", 32).select("a", "b", rounded(F.col("est"), 6).alias("est"))
 
 
-def _running(spark: SparkSession, sf_dir: str) -> dict[str, kmv.Running]:
-    """Synopses of six sets with running counts, each made by one task over its distinct hashes in id order."""
-
-    def run(frame: pd.DataFrame) -> pd.DataFrame:
-        state = kmv.Running(K)
-        for h in frame.sort_values("id")["h"]:
-            state.add(float(h))
-        return pd.DataFrame({"set": [frame["set"].iloc[0]], "total": [state.total], "held": [state.held.tolist()]})
-
-    hashed = fixtures.orders_by_flag(spark, sf_dir).select("set", "id", kmv.unit(F.col("id")).alias("h"))
-    out = {}
-    for row in hashed.groupBy("set").applyInPandas(run, "set string, total double, held array<double>").collect():
-        state = kmv.Running(K)
-        state.total, state.held = row["total"], np.array(row["held"])
-        out[row["set"]] = state
-    return out
+def _running(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kmv.running(fixtures.orders_by_flag(spark, sf_dir), "set", "id", K)
 
 
 @query("skmv_count")
 def skmv_count(spark, sf_dir):
-    return spark.createDataFrame([(s, float(r.total)) for s, r in sorted(_running(spark, sf_dir).items())], "set string, est double")
+    return _running(spark, sf_dir).select("set", F.col("total").alias("est"))
 
 
 def _skmv_pairs(spark, sf_dir, fn):
-    got = sorted(_running(spark, sf_dir).items())
-    return spark.createDataFrame([(a, b, *fn(x, y)) for (a, x), (b, y) in itertools.combinations(got, 2)], "a string, b string, union_est double, intersection_est double")
+    """Pairs of the few running synopses, estimated where they meet."""
+    got = _running(spark, sf_dir)
+    left = got.select(F.col("set").alias("a"), F.col("total").alias("ta"), F.col("held").alias("ha"))
+    both = left.join(F.broadcast(got.select(F.col("set").alias("b"), F.col("total").alias("tb"), F.col("held").alias("hb"))), F.col("a") < F.col("b"))
+
+    def state(total: float, held) -> kmv.Running:
+        out = kmv.Running(K)
+        out.total, out.held = float(total), np.array(held)
+        return out
+
+    def run(frames):
+        for f in frames:
+            made = [fn(state(ta, ha), state(tb, hb)) for ta, ha, tb, hb in zip(f["ta"], f["ha"], f["tb"], f["hb"], strict=True)]
+            yield pd.DataFrame({"a": f["a"], "b": f["b"], "union_est": [x[0] for x in made], "intersection_est": [x[1] for x in made]})
+
+    return both.mapInPandas(run, "a string, b string, union_est double, intersection_est double")
 
 
 @query("skmv_avg")
@@ -190,6 +190,45 @@ def skmv_ml(spark, sf_dir):
     return _skmv_pairs(spark, sf_dir, kmv.likelihood_estimate)
 
 
+SYN3 = f"{SYN}, n AS (SELECT DISTINCT set FROM s), z AS (SELECT a.set AS a, b.set AS b, c.set AS c, h, count(DISTINCT s.set) AS held FROM n a JOIN n b ON a.set < b.set JOIN n c ON b.set < c.set JOIN s ON s.set IN (a.set, b.set, c.set) GROUP BY 1, 2, 3, 4), y AS (SELECT *, row_number() OVER (PARTITION BY a, b, c ORDER BY h) AS i FROM z QUALIFY i <= {K})"
+
+
+@query("kmv_multiway", f"WITH {SYN3} SELECT a, b, c, round({K - 1} / max(h), 4) AS union_est, round(sum((held = 3)::INT)::DOUBLE / {K}, 6) AS jaccard, round(sum((held = 3)::INT)::DOUBLE / {K} * ({K - 1} / max(h)), 4) AS intersection FROM y GROUP BY a, b, c")
+def kmv_multiway(spark, sf_dir):
+    """Three sets at once."""
+    s = _synopses(spark, sf_dir)
+    third = F.broadcast(s.select(F.col("set").alias("c"), F.col("syn").alias("z")))
+    syns = [F.col(c) for c in "xyz"]
+    got = _both(spark, sf_dir).join(third, F.col("b") < F.col("c"))
+    return got.select("a", "b", "c", rounded(kmv.count(kmv.union(*syns, k=K), K), 4).alias("union_est"), rounded(kmv.jaccard(*syns, k=K), 6).alias("jaccard"), rounded(kmv.intersection(*syns, k=K), 4).alias("intersection"))
+
+
+# methods side by side, each in 4096 bits for a set: 64 doubles, 64 hashes, or 512 buckets (whose numbers need 6 bits each)
+EQUAL_P = 9
+EQUAL_OBS = OBS.replace(f">> {P}", f">> {EQUAL_P}").replace(f"h & {(1 << P) - 1}", f"h & {(1 << EQUAL_P) - 1}").replace(f"THEN {52 - P} ", f"THEN {52 - EQUAL_P} ")
+EQUAL_SUM = f"{bitpattern.alpha(1 << EQUAL_P) * (1 << 2 * EQUAL_P)!r}::DOUBLE / (sum(pow(2, -rho)) + ({1 << EQUAL_P} - count(*)))"
+
+
+@query(
+    "equal_storage_counts",
+    f"WITH {EQUAL_OBS}, n AS (SELECT set, count(DISTINCT id) AS n FROM fx GROUP BY set), r AS (SELECT set, k, min(-ln((CAST(concat('0x', substr(md5(concat_ws(':', id, k)), 1, 13)) AS BIGINT)::DOUBLE + 1) / 4503599627370497::DOUBLE)) AS r FROM fx, (SELECT unnest(range(1, 65)) AS k) GROUP BY set, k), "
+    f"hh AS (SELECT DISTINCT set, {H52} AS h FROM fx), s AS (SELECT set, h, row_number() OVER (PARTITION BY set ORDER BY h) AS i FROM hh QUALIFY i <= {K}), "
+    f"e AS (SELECT set, {EQUAL_SUM} AS raw, {1 << EQUAL_P} - count(*) AS z FROM o GROUP BY set), "
+    f"u AS (SELECT set, 'exponential minima' AS method, 4096 AS bits, 63 / sum(r) AS est FROM r GROUP BY set UNION ALL SELECT set, 'k smallest', {64 * K}, {K - 1} / max(h) FROM s GROUP BY set UNION ALL SELECT set, 'bit pattern', {6 << EQUAL_P}, CASE WHEN raw <= {2.5 * (1 << EQUAL_P)} AND z > 0 THEN {1 << EQUAL_P}::DOUBLE * ln({1 << EQUAL_P}::DOUBLE / z) ELSE raw END FROM e) "
+    "SELECT set, method, bits::INT AS bits, round(est / n - 1, 6) AS error FROM u JOIN n USING (set)",
+)
+def equal_storage_counts(spark, sf_dir):
+    """Relative errors of distinct counts at equal storage, method beside method."""
+    source = fixtures.orders_by_flag(spark, sf_dir)
+    exact_n = source.groupBy("set").agg(F.countDistinct("id").alias("n"))
+    ones = source.select("set", "id", F.lit(1.0).alias("w"))
+    ours = build.row_of(ones, ["id"], spec(64), ["set"]).select("set", F.lit("exponential minima").alias("method"), F.lit(4096).alias("bits"), estimators.distinct(F.col("regs")).alias("est"))
+    least = _synopses(spark, sf_dir).select("set", F.lit("k smallest").alias("method"), F.lit(64 * K).alias("bits"), kmv.count(F.col("syn"), K).alias("est"))
+    bits = bitpattern.count_hll(bitpattern.observables(source, ["set"], "id", EQUAL_P, "md5"), ["set"], EQUAL_P).select("set", F.lit("bit pattern").alias("method"), F.lit(6 << EQUAL_P).alias("bits"), "est")
+    every = ours.unionByName(least).unionByName(bits)
+    return every.join(F.broadcast(exact_n), "set").select("set", "method", "bits", rounded(F.col("est") / F.col("n") - 1, 6).alias("error"))
+
+
 @query("hll_ml")
 def hll_ml(spark, sf_dir):
     """Differences and intersection by likelihood from pairs of register arrays."""
@@ -229,9 +268,13 @@ def builtin_approx_distinct(spark, sf_dir):
     return fixtures.orders_by_flag(spark, sf_dir).groupBy("set").agg(F.approx_count_distinct("id", 0.02).alias("est"))
 
 
-@query("builtin_count_min")
+@query("builtin_count_min", "WITH n AS (SELECT l_returnflag, l_orderkey, count(*) AS n FROM lineitem GROUP BY ALL) SELECT l_returnflag, count(*) AS ids, sum(n)::BIGINT AS occurrences, 0::BIGINT AS under, 1 AS mostly_within FROM n GROUP BY l_returnflag")
 def builtin_count_min(spark, sf_dir):
+    """Occurrences of each order's key read from a count-min sketch: never too few, and within the bound for nearly all keys."""
     lines = table(spark, sf_dir, "lineitem")
-    return minhash.frequency_sketch(lines, ["l_returnflag"], "l_orderkey").select("l_returnflag", F.length("cms").alias("bytes"))
-
-
+    eps = 0.001
+    real = lines.groupBy("l_returnflag", "l_orderkey").agg(F.count("*").alias("n"))
+    est = minhash.frequencies(minhash.frequency_sketch(lines, ["l_returnflag"], "l_orderkey", eps, 0.99), real, "l_returnflag", "l_orderkey")
+    total = F.sum("n")
+    sums = est.groupBy("l_returnflag").agg(F.count("*").alias("ids"), total.alias("occurrences"), F.sum((F.col("est") < F.col("n")).cast("long")).alias("under"), F.sum(((F.col("est") - F.col("n")) <= F.col("all") * eps).cast("long")).alias("inside"))
+    return sums.select("l_returnflag", "ids", "occurrences", "under", (F.col("inside") >= 0.98 * F.col("ids")).cast("int").alias("mostly_within"))

@@ -19,11 +19,15 @@ def exposure(df: DataFrame, id_col: str, weight: str, spec: SketchSpec, by: list
     return joined.withColumn("share", F.col("owners") / F.col("elements"))
 
 
-def client_variates(df: DataFrame, id_col: str, weight: str, spec: SketchSpec) -> DataFrame:
-    """(k, c): what sources send, with the weight inside the hash; aggregators see minima of c and never a weight."""
-    salted = spec.with_(salt_weight=True)
+def client_variates(df: DataFrame, ids: list[str], weight: str, spec: SketchSpec) -> DataFrame:
+    """(k, c): what sources send, with the weight inside the hash; aggregators see minima of c and never a weight.
+
+    A salted spec puts the weight into the hash itself; otherwise the weight is to be among the ids.
+    """
+    if not spec.salted and weight not in ids:
+        raise ValueError("the weight must enter the hash: by a salted spec, or among the ids")
     long = df.filter(F.col(weight) > 0).withColumn("k", F.explode(F.sequence(F.lit(1).cast("long"), F.lit(spec.m).cast("long"))))
-    return long.select("k", exp_variate(uniform([F.col(id_col)], 1, F.col("k"), salted, F.col(weight)), F.col(weight)).alias("c"))
+    return long.select("k", exp_variate(uniform([F.col(c) for c in ids], None, F.col("k"), spec, F.col(weight)), F.col(weight)).alias("c"))
 
 
 def aggregate_clients(sent: DataFrame) -> DataFrame:

@@ -6,9 +6,10 @@ from pyspark.sql import functions as F
 
 from minweave.apps import collectors, federated, flood, privacy
 from minweave.config import SketchSpec
-from minweave.functions import algebra, estimators, moments
+from minweave.functions import algebra, estimators, moments, theory
 from minweave.operators import relay
 from minweave.plans import build
+from minweave.plans.iteration import materialize
 from minweave.queries import sql
 from minweave.queries.sketches import M, rounded, rows, spec
 from minweave.sources import fixtures
@@ -202,6 +203,30 @@ def flood_region_totals(spark, sf_dir):
     return algebra.pack(got, ["node"]).select("node", rounded(estimators.total(F.col("regs")), 3).alias("est"))
 
 
+@query("flood_multipath_sink", f"WITH {sql.registers('customers_by_nation', 16)}, u AS (SELECT k, min(r0) AS r FROM regs GROUP BY k) SELECT k, round(r * 1e6, 6) AS r FROM u")
+def flood_multipath_sink(spark, sf_dir):
+    """Nations send to their region's first nation and to the next nation of a ring; the sink hears many paths and counts each customer once."""
+    nation = table(spark, sf_dir, "nation").select(F.col("n_nationkey").cast("long").alias("n"), F.col("n_regionkey").alias("r"))
+    last = nation.count()
+    first = nation.groupBy("r").agg(F.min("n").alias("dst"))
+    up = nation.join(F.broadcast(first), "r").filter("n <> dst").select(F.col("n").alias("src"), "dst")
+    ring = nation.select(F.col("n").alias("src"), F.pmod(F.col("n") + 1, F.lit(last)).alias("dst"))
+    nodes = build.registers(fixtures.customers_by_nation(spark, sf_dir), ["id"], spec(16), ["set"], ["w"]).select(F.col("set").alias("node"), "k", F.col("r0").alias("r"))
+    return flood.multipath(nodes, F.broadcast(up.unionByName(ring)), 0).select("k", F.round(F.col("r") * 1e6, 6).alias("r"))
+
+
+@query("collector_tag_union", f"WITH fx AS ({HEARD}), o AS (SELECT set, k, min(-ln({sql.uniform('id', 'k')}) / w) AS r, arg_min(id, -ln({sql.uniform('id', 'k')}) / w) AS owner FROM fx, (SELECT unnest(range(1, 17)) AS k) WHERE w > 0 AND set < 2 GROUP BY set, k) SELECT k, round(min(r) * 1e6, 6) AS r, ('tag-' || arg_min(owner, r)) AS tag FROM o GROUP BY k")
+def collector_tag_union(spark, sf_dir):
+    """Two collectors' tagged sketches in one: the smaller register wins and its tag travels with it."""
+    heard = readings(spark, sf_dir).filter("collector < 2").withColumn("tag", F.concat(F.lit("tag-"), F.col("id").cast("string")))
+    owned = collectors.tagged(heard, "id", "w", "tag", spec(16), ["collector"])
+    cells = owned.groupBy("collector").agg(F.sort_array(F.collect_list(F.struct("k", "r", "tag"))).alias("x"))
+    rowed = cells.select("collector", F.transform("x", lambda c: F.struct(c["r"].alias("r"), c["tag"].alias("tag"))).alias("t"))
+    left, right = (rowed.filter(F.col("collector") == c).select(F.col("t").alias(f"t{c}")) for c in (0, 1))
+    both = left.join(F.broadcast(right)).select(F.posexplode(algebra.union_tagged(F.col("t0"), F.col("t1"))).alias("i", "c"))
+    return both.select((F.col("i") + 1).cast("long").alias("k"), F.round(F.col("c.r") * 1e6, 6).alias("r"), F.col("c.tag").alias("tag"))
+
+
 @query("federated_customers", f"WITH {sql.registers('orders_by_priority', M)}, u AS (SELECT k, min(r0) AS r FROM regs GROUP BY k) SELECT round({M - 1} / sum(r), 2) AS est FROM u")
 def federated_customers(spark, sf_dir):
     return federated.total(fixtures.orders_by_priority(spark, sf_dir), ["id"], spec(), "w", "set").select(rounded(F.col("est"), 2).alias("est"))
@@ -231,14 +256,20 @@ def exposure_orders(spark, sf_dir):
 @query("hidden_weights_parts", f"WITH v AS (SELECT k, min(-ln({sql.uniform('p_partkey', 'p_size', 'k')}) / p_size) AS r FROM part, (SELECT unnest(range(1, 17)) AS k) GROUP BY k) SELECT round(15 / sum(r), 3) AS est FROM v")
 def hidden_weights_parts(spark, sf_dir):
     """Sources put the (whole) weight into the hash; the aggregator sees minima only."""
-    part = table(spark, sf_dir, "part").select("p_partkey", "p_size")
-    long = part.withColumn("k", F.explode(F.sequence(F.lit(1).cast("long"), F.lit(16).cast("long"))))
-    from minweave.functions.hashing import exp_variate, uniform
-
-    sent = long.select("k", exp_variate(uniform([F.col("p_partkey"), F.col("p_size")], None, F.col("k"), spec(16)), F.col("p_size")).alias("c"))
+    sent = privacy.client_variates(table(spark, sf_dir, "part"), ["p_partkey", "p_size"], "p_size", spec(16))
     return algebra.pack(privacy.aggregate_clients(sent), []).select(rounded(estimators.total(F.col("regs")), 3).alias("est"))
 
 
+@query("hidden_weights_salted", "SELECT 1 AS within_4_sigma")
+def hidden_weights_salted(spark, sf_dir):
+    """The same with a salted spec, where any positive weight may be hidden."""
+    part = table(spark, sf_dir, "part")
+    sent = privacy.client_variates(part, ["p_partkey"], "p_retailprice", SketchSpec(m=200, salt_weight=True))
+    est = algebra.pack(privacy.aggregate_clients(sent), []).select(estimators.total(F.col("regs")).alias("est"))
+    real = part.agg(F.sum("p_retailprice").alias("exact"))
+    return est.join(F.broadcast(real)).select((F.abs(F.col("est") / F.col("exact") - 1) <= 4 * theory.relative_sigma(200)).cast("int").alias("within_4_sigma"))
+
+
 FLOW = "SELECT event_type || '|' || strftime(ts, '%Y-%m-%d') AS set, user_id AS id, 1::DOUBLE AS w FROM events"
 
 
@@ -312,10 +343,26 @@ def doc_pairs_weighted_jaccard(spark, sf_dir):
 
 @query("doc_pairs_jaccard_verified")
 def doc_pairs_jaccard_verified(spark, sf_dir):
-    """All pairs of documents of Jaccard similarity 0.8 or more over five-word shingles, verified on the exact sets."""
-    from minweave.llm.near_copies import similar_pairs
+    """(a, b, jaccard) of documents alike by 0.8 or more over five-word shingles, on the exact sets.
+
+    Equal texts are one class, its smallest id stands for it; a class's other members come as pairs with that id.  Classes
+    that share 20 of 64 registers are verified: at a similarity of 0.8 a pair fails to with a chance below 1e-15.
+    """
+    from minweave.plans.pairwise import pairs
 
-    return similar_pairs(table(spark, sf_dir, "documents"))
+    docs = table(spark, sf_dir, "documents").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    keyed = docs.select("doc_id", F.sha2("text", 256).alias("class"), "text")
+    heads = materialize(keyed.groupBy("class").agg(F.min(F.struct("doc_id", "text")).alias("h")).select("class", F.col("h.doc_id").alias("doc_id"), F.col("h.text").alias("text")))
+    members = keyed.select("class", F.col("doc_id").alias("b")).join(heads.select("class", F.col("doc_id").alias("a")), "class").filter("a < b").select("a", "b", F.lit(1.0).alias("jaccard"))
+    words = F.filter(F.split("text", "\\s+"), lambda w: w != "")
+    five = F.when(F.size("w") < 5, F.array(F.concat_ws(" ", "w"))).otherwise(F.transform(F.sequence(F.lit(1), F.size("w") - 4), lambda i: F.concat_ws(" ", F.slice("w", i, F.lit(5)))))
+    sets = materialize(heads.withColumn("w", words).select("doc_id", F.array_distinct(F.transform(five, lambda x: F.xxhash64(x))).alias("s")))
+    regs = build.row_of(sets.select("doc_id", F.explode("s").alias("id")), ["id"], SketchSpec(m=64), ["doc_id"])
+    near = pairs(regs, "doc_id", min_matches=20).select("a", "b")
+    both = near.join(sets.select(F.col("doc_id").alias("a"), F.col("s").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("s").alias("y")), "b")
+    shared = F.size(F.array_intersect("x", "y"))
+    verified = both.select("a", "b", (shared / (F.size("x") + F.size("y") - shared)).alias("jaccard")).filter("jaccard >= 0.8")
+    return verified.unionByName(members)
 
 
 BENCH = SHINGLES.format(id="item_id", t="benchmark")

@@ -311,17 +311,77 @@ def stream_sliding_users(spark, sf_dir):
 @query("stream_session_users", "WITH g AS (SELECT user_id, ts, CASE WHEN ts > lag(ts) OVER w + INTERVAL 1 HOUR OR lag(ts) OVER w IS NULL THEN 1 ELSE 0 END AS n FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), s AS (SELECT user_id, ts, sum(n) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS i FROM g), t AS (SELECT user_id, i, count(*) AS n FROM s GROUP BY ALL) SELECT user_id, count(*) AS sessions, max(n) AS longest FROM t GROUP BY user_id")
 def stream_session_users(spark, sf_dir):
     stream = windows.events_stream(spark, sf_dir).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "1 hour").alias("window"), "user_id").agg(F.count("*").alias("n"))
-    got = windows.run_to_end(stream, "ws_session", "complete")
+    got = windows.run_to_files(stream, "ws_session", "complete")
     return got.groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("n").alias("longest"))
 
 
-@query("stream_late_rows")
+CUT = "2024-01-16 00:00:00"
+
+
+@query("stream_late_rows", f"SELECT event_type, count(DISTINCT event_id) AS n FROM events WHERE ts >= TIMESTAMP '{CUT}' GROUP BY event_type")
 def stream_late_rows(spark, sf_dir):
-    """Repeats within the watermark are dropped before they reach the state."""
-    stream = windows.events_stream(spark, sf_dir).withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"]).groupBy("event_type").agg(F.count("*").alias("n"))
+    """Three files in turn: the month's second half, the same rows again, then its first half.  Repeats within the watermark and rows behind it are dropped."""
+    path = new_path(spark, "late")
+    e = table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    for part in (e.filter(F.col("ts") >= CUT), e.filter(F.col("ts") >= CUT), e.filter(F.col("ts") < CUT)):
+        part.coalesce(1).write.mode("append").parquet(path)
+    source = spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(path)
+    stream = source.withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"]).groupBy("event_type").agg(F.count("*").alias("n"))
     return windows.run_to_end(stream, "ws_late")
 
 
+@query("stream_foreach_batch_users", f"WITH {sql.registers(fixtures.SQL['users_by_day'], STREAM_M)} SELECT set || ' 00:00' AS win, round({STREAM_M - 1} / sum(r0), 4) AS est FROM regs GROUP BY set")
+def stream_foreach_batch_users(spark, sf_dir):
+    """Registers that every batch changed, written batch by batch; the minimum over batches is the sketch, however often one was written."""
+    stream = windows.sketch_stream(windows.events_stream(spark, sf_dir), ["user_id"], spec(STREAM_M), F.window("ts", "1 day"), ("ts", "1 hour"))
+    written = windows.run_to_files(stream, "ws_batches", "update")
+    return _estimates(written.groupBy("window", "k").agg(F.min("r").alias("r")), "ws_batches")
+
+
+@query("stream_rate_total", "SELECT 1 AS within_4_sigma")
+def stream_rate_total(spark, sf_dir):
+    """A generated stream's count: one batch of 5000 values, told by a sketch of 64 registers."""
+    regs = windows.run_to_end(windows.sketch_stream(windows.rate_stream(spark, 5000), ["value"], spec(64), F.lit("all")), "ws_rate")
+    error = F.abs(63.0 / F.sum("r") / 5000.0 - 1.0)
+    return regs.agg((error <= 4.0 / 62.0**0.5).cast("int").alias("within_4_sigma"))
+
+
 @query("stream_running_distinct")
 def stream_running_distinct(spark, sf_dir):
     return windows.run_to_end(windows.running_distinct(windows.events_stream(spark, sf_dir), "event_type", "user_id"), "ws_running", "update")
+
+
+def _join_by(strategy: str) -> None:
+    def run(spark, sf_dir):
+        orders, lines = table(spark, sf_dir, "orders"), table(spark, sf_dir, "lineitem")
+        joined = orders.hint(strategy).join(lines, F.col("o_orderkey") == F.col("l_orderkey"))
+        return joined.groupBy("o_orderpriority").agg(F.count("*").alias("n"), rounded(F.sum("l_quantity"), 2).alias("quantity"))
+
+    QUERIES[f"join_{strategy}_orders_lineitem"] = run
+    ORACLES[f"join_{strategy}_orders_lineitem"] = "SELECT o_orderpriority, count(*) AS n, round(sum(l_quantity), 2) AS quantity FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_orderpriority"
+
+
+for _strategy in ("shuffle_hash", "merge"):
+    _join_by(_strategy)
+
+
+@query("approx_parts", "SELECT l_returnflag, count(DISTINCT l_partkey) AS exact, 1 AS within_4_sigma FROM lineitem GROUP BY l_returnflag")
+def approx_parts(spark, sf_dir):
+    """The built-in approximate distinct count beside the exact one."""
+    got = table(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_partkey").alias("exact"), F.approx_count_distinct("l_partkey", 0.02).alias("est"))
+    return got.select("l_returnflag", "exact", (F.abs(F.col("est") / F.col("exact") - 1) <= 0.08).cast("int").alias("within_4_sigma"))
+
+
+@query("sql_surface_build", f"WITH {sql.registers('all_orders', 16)} SELECT set, round(15 / sum(r0), 2) AS est FROM regs GROUP BY set")
+def sql_surface_build(spark, sf_dir):
+    """A sketch made in SQL alone."""
+    surface.register(spark)
+    fixtures.all_orders(spark, sf_dir).createOrReplaceTempView("ws_orders")
+    return spark.sql("SELECT set, round(15 / sum(r), 2) AS est FROM (SELECT set, k, min(ws_variate(CAST(id AS STRING), k, CAST(w AS DOUBLE))) AS r FROM ws_orders LATERAL VIEW explode(sequence(1L, 16L)) AS k GROUP BY set, k) GROUP BY set")
+
+
+@query("sql_surface_partial_difference", sql.pair("orders_by_flag", "partial_difference", 32, 2))
+def sql_surface_partial_difference(spark, sf_dir):
+    surface.register(spark)
+    rows(spark, sf_dir, "orders_by_flag", 32).createOrReplaceTempView("ws_flags")
+    return spark.sql("SELECT x.set AS a, y.set AS b, round(ws_partial_less(x.regs, y.regs), 2) AS est FROM ws_flags x JOIN ws_flags y ON x.set < y.set")

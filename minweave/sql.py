@@ -1,4 +1,8 @@
-"""SQL surface: estimators as temporary SQL functions that inline into plans, a table function, and a wrapper for DataFrames."""
+"""SQL surface: estimators as temporary SQL functions that inline into plans, a table function, and a wrapper for DataFrames.
+
+A sketch in SQL is ``min(ws_variate(id, k, w))`` grouped by set and experiment: a built-in minimum, combined before the shuffle.  An
+aggregate that returned the whole sketch would have to gather a group in one task, so there is none.
+"""
 
 from __future__ import annotations
 
@@ -22,6 +26,8 @@ FUNCTIONS = [
     ("ws_intersection", "a ARRAY<DOUBLE>, b ARRAY<DOUBLE>", "DOUBLE", "ws_jaccard(a, b) * ws_total(ws_union(a, b))"),
     ("ws_difference", "a ARRAY<DOUBLE>, b ARRAY<DOUBLE>", "DOUBLE", "ws_less(a, b) * ws_total(ws_union(a, b))"),
     ("ws_partial_and", "a ARRAY<DOUBLE>, b ARRAY<DOUBLE>", "ARRAY<DOUBLE>", "zip_with(a, b, (x, y) -> if(x = y, x, NULL))"),
+    ("ws_partial_less", "a ARRAY<DOUBLE>, b ARRAY<DOUBLE>", "DOUBLE", "CASE WHEN size(filter(ws_partial_and(a, b), x -> x IS NOT NULL)) > 0 THEN ws_less(a, b) * (size(filter(ws_partial_and(a, b), x -> x IS NOT NULL)) - 1) / aggregate(filter(ws_partial_and(a, b), x -> x IS NOT NULL), 0D, (s, x) -> s + x) END"),
+    ("ws_variate", "id STRING, k BIGINT, w DOUBLE", "DOUBLE", "CASE WHEN w > 0 THEN -ln((CAST(conv(substr(md5(concat_ws(':', id, CAST(k AS STRING))), 1, 13), 16, 10) AS DOUBLE) + 1D) / 4503599627370497D) / w END"),
     ("ws_partial_total", "p ARRAY<DOUBLE>", "DOUBLE", "size(filter(p, x -> x IS NOT NULL)) / size(p) * (size(filter(p, x -> x IS NOT NULL)) - 1) / aggregate(filter(p, x -> x IS NOT NULL), 0D, (s, x) -> s + x)"),
 ]
 

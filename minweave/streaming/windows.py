@@ -34,6 +34,30 @@ def run_to_end(stream: DataFrame, name: str, mode: str = "complete") -> DataFram
     return spark.table(name)
 
 
+def run_to_files(stream: DataFrame, name: str, mode: str = "update") -> DataFrame:
+    """All that is available now, batch by batch into a folder; nothing passes through the driver.
+
+    A batch that runs twice writes the same folder twice.  complete: the rows of the last batch; update: the rows of every batch
+    with its number in ``batch``, of which registers keep the minimum.
+    """
+    spark, path, last = stream.sparkSession, new_path(stream.sparkSession, name), []
+
+    def keep(rows: DataFrame, batch: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{path}/batch={batch}")
+        last[:] = [batch]
+
+    query = stream.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", new_path(spark, f"{name}-log")).trigger(availableNow=True).start()
+    query.awaitTermination()
+    if mode == "complete":
+        return spark.read.parquet(f"{path}/batch={last[0]}") if last else spark.createDataFrame([], stream.schema)
+    return spark.read.parquet(path) if last else spark.createDataFrame([], stream.schema.add("batch", "int"))
+
+
+def rate_stream(spark: SparkSession, rows: int) -> DataFrame:
+    """(timestamp, value): a generated stream of so many rows a batch."""
+    return spark.readStream.format("rate-micro-batch").option("rowsPerBatch", rows).option("numPartitions", 4).load()
+
+
 def events_stream(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
     """The events table as a stream of its files, time as a timestamp."""
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema

@@ -278,3 +278,38 @@ def builtin_count_min(spark, sf_dir):
     total = F.sum("n")
     sums = est.groupBy("l_returnflag").agg(F.count("*").alias("ids"), total.alias("occurrences"), F.sum((F.col("est") < F.col("n")).cast("long")).alias("under"), F.sum(((F.col("est") - F.col("n")) <= F.col("all") * eps).cast("long")).alias("inside"))
     return sums.select("l_returnflag", "ids", "occurrences", "under", (F.col("inside") >= 0.98 * F.col("ids")).cast("int").alias("mostly_within"))
+
+
+LIMITS = {"builtin_approx_distinct": 0.08, "builtin_hll": 0.08, "hll_likelihood": 0.3, "running k smallest": 0.45, "theta": 0.08, "theta union": 0.08, "weighted minhash": 0.2}
+
+
+@query("approximate_methods_within", "SELECT m AS method, 1 AS within FROM (SELECT unnest([" + ", ".join(f"'{m}'" for m in sorted(LIMITS)) + "]) AS m)")
+def approximate_methods_within(spark, sf_dir):
+    """Methods whose answers SQL cannot repeat, held against the exact ones: each within about four of its deviations for all sets or pairs."""
+    source = fixtures.orders_by_flag(spark, sf_dir)
+    n = source.groupBy("set").agg(F.countDistinct("id").cast("double").alias("n"))
+    pairs = exact.pair_weights(source)
+    both = exact.pair_weights(source.select("set", "id", F.lit(1.0).alias("w")))
+    error = lambda est, real: F.abs(F.col(est) / F.col(real) - 1)
+
+    def counts(name: str, made: DataFrame) -> DataFrame:
+        return made.join(F.broadcast(n), "set").select(F.lit(name).alias("method"), error("est", "n").alias("error"))
+
+    def paired(name: str, made: DataFrame, real: DataFrame, est: str, column: str) -> DataFrame:
+        return made.join(F.broadcast(real.select("a", "b", F.col(column).alias("real"))), ["a", "b"]).select(F.lit(name).alias("method"), error(est, "real").alias("error"))
+
+    theta = builtin_theta(spark, sf_dir)
+    every = [
+        counts("builtin_approx_distinct", builtin_approx_distinct(spark, sf_dir)),
+        counts("builtin_hll", builtin_hll(spark, sf_dir)),
+        counts("running k smallest", skmv_count(spark, sf_dir)),
+        paired("theta", theta, both, "intersection_est", "intersection"),
+        paired("theta union", theta, both, "union_est", "union"),
+        paired("hll_likelihood", hll_ml(spark, sf_dir).withColumn("u", F.col("only_a") + F.col("only_b") + F.col("both")), both, "u", "union"),
+        paired("weighted minhash", weighted_minhash(spark, sf_dir), pairs, "est", "jaccard").withColumn("error", F.col("error") / 3),
+    ]
+    out = every[0]
+    for more in every[1:]:
+        out = out.unionByName(more)
+    limit = F.create_map(*[F.lit(x) for m, e in LIMITS.items() for x in (m, e)])
+    return out.groupBy("method").agg(F.max("error").alias("e")).select("method", (F.col("e") <= limit[F.col("method")]).cast("int").alias("within"))

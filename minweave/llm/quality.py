@@ -1,14 +1,16 @@
 """Quality by co-training two views of a page.
 
-The content view measures the text itself (shares and neighbourhoods of character classes, repetition, word lengths); the metadata
-view measures what stands around it (language, source, length, layout of lines).  Each view's classifier labels the pool rows it is surest of for the other
-view, over several rounds.  Both views are calibrated on the labelled sample and combined into one score.
+The content view measures the text itself (shares and neighbourhoods of character classes, repetition, word lengths, layout of
+lines); the metadata view holds the other columns alone (language, source, recorded length) and never reads the text.  Each view's
+classifier labels the pool rows it is surest of for the other view, over several rounds.  The views are fitted on three quarters of the
+labelled sample and on pseudo-labels; the last quarter, which no view was fitted on, calibrates them and combines them into one score.
 
 The labelled sample and the unlabelled pool are bounded (``SAMPLE``, ``POOL`` rows, the smallest by a hash of the id); every
 document is scored.
 
-Defined results: null text is empty, null language or source is a value of its own, null n_chars is measured from the text; without labels of both classes
-all scores are 0.5; repeated labels of an id count as their smallest.
+Defined results: null text is empty; null language, source or length is a value of its own; without labels of both classes
+all scores are 0.5; a sample whose last quarter holds fewer than ``ENOUGH`` rows of a class is not parted; repeated labels of an id count as their smallest; of rows
+that share a sampled id the one of smallest hash is learnt from.
 """
 
 from __future__ import annotations
@@ -29,6 +31,7 @@ SAMPLE = 5000
 POOL = 5000
 ROUNDS = 4
 SHARE = 0.05  # of the pool that a view labels for the other in a round
+ENOUGH = 10
 THRESHOLD = 0.5
 HASHED = 32  # places for language and source
 
@@ -55,18 +58,19 @@ def content_view(text: str) -> np.ndarray:
     distinct = len(set(words)) / n ** 0.8
     length = sum(map(len, words)) / n
     lone = sum([len(w) == 1 for w in words]) / n
-    return np.concatenate([np.sqrt(pairs / max(1, len(kinds))), [repeats, distinct, length / 10, lone, float(not words)]])
+    lines = text.count("\n") + 1
+    ended = text.count(".\n") + text.endswith(".")
+    layout = [np.log1p(lines) / 5, np.log1p(len(text) / lines) / 8, ended / lines, text.count("\n\n") / lines]
+    return np.concatenate([np.sqrt(pairs / max(1, len(kinds))), [repeats, distinct, length / 10, lone, float(not words)], layout])
 
 
-def metadata_view(text: str, lang: str | None, source: str | None, n_chars: int | None) -> np.ndarray:
-    """Language, source, length and the layout of lines."""
+def metadata_view(lang: str | None, source: str | None, n_chars: int | None) -> np.ndarray:
+    """Language, source and recorded length."""
     out = np.zeros(2 * HASHED)
     out[zlib.crc32((lang or "\0").encode()) % HASHED] = 1
     out[HASHED + zlib.crc32((source or "\0").encode()) % HASHED] = 1
-    size = len(text) if n_chars is None else n_chars
-    lines = text.count("\n") + 1
-    ended = text.count(".\n") + text.endswith(".")
-    return np.concatenate([out, [np.log1p(max(0, size)) / 10, np.log1p(lines) / 5, np.log1p(size / lines) / 8, ended / lines, text.count("\n\n") / lines]])
+    size = np.log1p(max(0, n_chars or 0)) / 10
+    return np.concatenate([out, [size, size * size, float(n_chars is None), *(size < bound for bound in (0.3, 0.4, 0.5))]])
 
 
 class View:
@@ -85,6 +89,11 @@ def co_train(views: tuple[np.ndarray, np.ndarray], y: np.ndarray, pool: tuple[np
     """Both views and their calibrated combination, or None without both classes."""
     if len(set(y.tolist())) < 2:
         return None
+    # every fourth row is kept for calibration, where that leaves enough of both classes to calibrate with
+    last = np.arange(len(y)) % 4 == 3
+    parted = min(y[last].sum(), (1 - y[last]).sum()) >= ENOUGH
+    apart, held = (tuple(v[last] for v in views), y[last]) if parted else (views, y)
+    views, y = (tuple(v[~last] for v in views), y[~last]) if parted else (views, y)
     given: list[dict[int, float]] = [{}, {}]  # pseudo-labels that each view has received, by pool row
     share = float(y.mean())
     made = [View(), View()]
@@ -107,10 +116,10 @@ def co_train(views: tuple[np.ndarray, np.ndarray], y: np.ndarray, pool: tuple[np
             for i in worst.tolist():
                 if p[i] < 0.2:
                     given[1 - v].setdefault(i, 0.0)
-    raws = [m.raw(x) for m, x in zip(made, views, strict=True)]
-    platt = [fit_platt(r, y) for r in raws]
+    raws = [m.raw(x) for m, x in zip(made, apart, strict=True)]
+    platt = [fit_platt(r, held) for r in raws]
     both = np.stack([a * r + b for (a, b), r in zip(platt, raws, strict=True)], axis=1)
-    w, b = fit_logistic(np.clip(both, -8, 8), y, ridge=1.0, steps=400)
+    w, b = fit_logistic(np.clip(both, -8, 8), held, ridge=1.0, steps=400)
     return made, platt, np.maximum(w, 0.0), b
 
 
@@ -126,7 +135,7 @@ def _matrix(rows: list) -> np.ndarray:
 
 def _views(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
     texts, langs, sources, sizes = (batch.column(i).to_pylist() for i in range(1, 5))
-    return _matrix([content_view(t) for t in texts]), _matrix([metadata_view(*r) for r in zip(texts, langs, sources, sizes, strict=True)])
+    return _matrix([content_view(t) for t in texts]), _matrix([metadata_view(*r) for r in zip(langs, sources, sizes, strict=True)])
 
 
 def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, pool: int = POOL) -> DataFrame:
@@ -141,9 +150,11 @@ def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, pool: int =
     def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             content, metadata = _views(batch)
-            yield pa.record_batch([batch.column(0), batch.column(5), pa.array(content.tolist(), pa.list_(pa.float64())), pa.array(metadata.tolist(), pa.list_(pa.float64()))], names=["doc_id", "y", "content", "metadata"])
+            yield pa.record_batch([batch.column(0), batch.column(5), batch.column(6), pa.array(content.tolist(), pa.list_(pa.float64())), pa.array(metadata.tolist(), pa.list_(pa.float64()))], names=["doc_id", "y", "h", "content", "metadata"])
 
-    seen = rows.join(wanted, "doc_id").mapInArrow(measure, "doc_id long, y double, content array<double>, metadata array<double>").dropDuplicates(["doc_id"]).toPandas().sort_values("doc_id")
+    met = rows.join(wanted, "doc_id").withColumn("h", F.xxhash64("text", "lang", "source", "n_chars"))
+    measured = met.mapInArrow(measure, "doc_id long, y double, h long, content array<double>, metadata array<double>")
+    seen = measured.groupBy("doc_id", "y").agg(F.min_by("content", "h").alias("content"), F.min_by("metadata", "h").alias("metadata")).toPandas().sort_values("doc_id")
     has = seen["y"].notna().to_numpy()
     content, metadata = _matrix(seen["content"].tolist()), _matrix(seen["metadata"].tolist())
     model = spark.sparkContext.broadcast(co_train((content[has], metadata[has]), seen["y"].to_numpy()[has], (content[~has], metadata[~has])) if len(seen) else None)

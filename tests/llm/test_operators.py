@@ -117,6 +117,21 @@ def test_quality_held_out(spark):
     assert np.mean([r["predicted"] == r["quality"] for r in got]) > 0.93
 
 
+def test_quality_views_are_apart_and_pseudo_labels_help():
+    rng = np.random.default_rng(4)
+    y = (rng.uniform(size=3000) < 0.5).astype(float)
+    views = tuple(np.stack([y * lift + rng.normal(size=3000), rng.normal(size=3000)], axis=1) for lift in (2.0, 1.5))
+    few, pool = slice(0, 120), slice(120, 2000)
+    model = quality.co_train(tuple(v[few] for v in views), y[few], tuple(v[pool] for v in views))
+    got = quality.combined(model, *(v[2000:] for v in views))
+    best = max(np.mean((v[2000:, 0] > lift / 2) == y[2000:]) for v, lift in zip(views, (2.0, 1.5), strict=True))
+    assert np.mean((got > 0.5) == y[2000:]) > best - 0.03  # both views together are about as good as the better one's best cut, or better
+    assert quality.co_train(tuple(v[:5] for v in views), np.ones(5), tuple(v[:0] for v in views)) is None
+    import inspect
+
+    assert "text" not in inspect.signature(quality.metadata_view).parameters
+
+
 def test_quality_odd(odd, none, labels):
     assert quality.scored(odd, labels).count() == odd.count()
     assert {r["score"] for r in quality.scored(odd, labels.limit(0)).collect()} == {0.5}

@@ -5,8 +5,10 @@ fingerprint is indexed under every segment with one bit struck out (and which bi
 found by an equality join, and each is verified on the whole fingerprints.  The same holds for ``2 * segments - 1`` bits.
 
 Equal fingerprints are collapsed first, so copies never meet each other.  A key held by two fingerprints gives one pair; one
-held by up to ``PAIRS_UP_TO`` joins with itself; beyond that its members are dealt into blocks, pairs of blocks are compared
-as arrays, and each comparison returns a spanning forest of its links, so rows grow with members, not with their square.
+held by up to ``PAIRS_UP_TO`` joins with itself.  The members of a larger key are parted further: fingerprints within 3 bits agree on one of
+four chunks of the bits outside the key's segment, so each member goes to four smaller groups, one for each chunk's value, and rows grow
+with members.  Groups that are still large (members agree on the segment and a chunk) are dealt into blocks of ``BLOCK``; pairs of blocks
+are compared as arrays, and each comparison returns a spanning forest of its links; only there does a member go to n / BLOCK places.
 
 Defined results: null is the empty text; a text without words has fingerprint zero and links like any other; a text with
 fewer words than a shingle is one shingle; rows of one id count once each and share the smallest id of what they reach.
@@ -93,6 +95,17 @@ def _forest(found: np.ndarray, left: np.ndarray, right: np.ndarray) -> list[tupl
     return out
 
 
+def chunk_masks(segments: int, bits: int) -> list[list[int]]:
+    """For each segment, masks (signed) of bits + 1 chunks of the bits outside it; fingerprints within so many bits agree on one."""
+    width = BITS // segments
+    out = []
+    for s in range(segments):
+        outside = [b for b in range(BITS) if not s * width <= b < (s + 1) * width]
+        masks = [sum(1 << b for b in outside[c :: bits + 1]) for c in range(bits + 1)]
+        out.append([m - (1 << BITS) if m >> BITS - 1 else m for m in masks])
+    return out
+
+
 def links(distinct: DataFrame, bits: int = 3, segments: int = 2) -> DataFrame:
     """(a, b) signed fingerprints a < b: links within ``bits``, enough of them to connect all that are connected."""
     if bits > 2 * segments - 1 or BITS % segments:
@@ -102,13 +115,24 @@ def links(distinct: DataFrame, bits: int = 3, segments: int = 2) -> DataFrame:
     near = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= bits
     twos = met.filter("n = 2").filter(near).select("a", "b")
     members = materialize(keyed.join(met.filter("n > 2").select("key", "n"), "key"))
-    some = members.filter(F.col("n") <= PAIRS_UP_TO)
-    mid = some.select("key", F.col("fp").alias("a")).join(some.select("key", F.col("fp").alias("b")), "key").filter("a < b").filter(near).select("a", "b")
-    many = members.filter(F.col("n") > PAIRS_UP_TO)
+
+    def joined(rows: DataFrame, on: list[str]) -> DataFrame:
+        return rows.select(*on, F.col("fp").alias("a")).join(rows.select(*on, F.col("fp").alias("b")), on).filter("a < b").filter(near).select("a", "b")
+
+    mid = joined(members.filter(F.col("n") <= PAIRS_UP_TO), ["key"])
+    # whichever segment the key is of, chunks are cut outside it: which one is told by the member's own variants
+    segment = F.floor((F.array_position(variant_keys(F.col("fp"), segments), F.col("key")) - 1) / F.lit(BITS // segments)).cast("int")
+    masks = F.array(*[F.array(*[F.lit(m).cast("long") for m in row]) for row in chunk_masks(segments, bits)])
+    chunks = F.transform(F.get(masks, segment), lambda m, c: F.struct(c.alias("chunk"), F.col("fp").bitwiseAND(m).alias("value")))
+    parted = members.filter(F.col("n") > PAIRS_UP_TO).select("key", "fp", F.explode(chunks).alias("c")).select("key", "fp", "c.*")
+    groups = ["key", "chunk", "value"]
+    sizes = parted.groupBy(*groups).agg(F.count("*").alias("n")).filter("n > 1")
+    small = materialize(parted.join(sizes, groups))
+    fine = joined(small.filter(F.col("n") <= PAIRS_UP_TO), groups)
     blocks = F.ceil(F.col("n") / F.lit(BLOCK)).cast("int")
     own = F.pmod(F.xxhash64("fp"), blocks).cast("int")
-    dealt = many.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    dealt = dealt.select("key", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), (F.col("own") > F.col("other")).alias("second"), "fp")
+    dealt = small.filter(F.col("n") > PAIRS_UP_TO).withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    dealt = dealt.select(*groups, F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), (F.col("own") > F.col("other")).alias("second"), "fp")
 
     def compare(group: pd.DataFrame) -> pd.DataFrame:
         fps = group["fp"].to_numpy(np.int64).view(np.uint64)
@@ -119,8 +143,8 @@ def links(distinct: DataFrame, bits: int = 3, segments: int = 2) -> DataFrame:
         pairs = np.array(_forest(found, left.view(np.int64), right.view(np.int64)), np.int64).reshape(-1, 2)
         return pd.DataFrame({"a": pairs.min(axis=1) if len(pairs) else pairs[:, 0], "b": pairs.max(axis=1) if len(pairs) else pairs[:, 1]})
 
-    hot = dealt.groupBy("key", "x", "y").applyInPandas(compare, "a long, b long")
-    return twos.unionByName(mid).unionByName(hot).distinct()
+    hot = dealt.groupBy(*groups, "x", "y").applyInPandas(compare, "a long, b long")
+    return twos.unionByName(mid).unionByName(fine).unionByName(hot).distinct()
 
 
 def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 3, bits: int = 3, segments: int = 2) -> DataFrame:

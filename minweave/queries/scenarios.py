@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import string
+
 from pyspark.sql import functions as F
 
 from minweave.apps import collectors, federated, flood, privacy
@@ -345,18 +347,19 @@ def doc_pairs_weighted_jaccard(spark, sf_dir):
 def doc_pairs_jaccard_verified(spark, sf_dir):
     """(a, b, jaccard) of documents alike by 0.8 or more over five-word shingles, on the exact sets.
 
-    Equal texts are one class, its smallest id stands for it; a class's other members come as pairs with that id.  Classes
+    A-Z count as a-z, and only ASCII white space parts words.  Texts of equal words are one class, its smallest id stands for it; a class's other members come as pairs with that id.  Classes
     that share 20 of 64 registers are verified: at a similarity of 0.8 a pair fails to with a chance below 1e-15.
     """
     from minweave.plans.pairwise import pairs
 
-    docs = table(spark, sf_dir, "documents").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    plain = F.translate(F.coalesce("text", F.lit("")), string.ascii_uppercase, string.ascii_lowercase)
+    words = F.filter(F.split(plain, "[ \\t-\\r]+"), lambda w: w != "")
+    docs = table(spark, sf_dir, "documents").select("doc_id", F.concat_ws(" ", words).alias("text"))
     keyed = docs.select("doc_id", F.sha2("text", 256).alias("class"), "text")
     heads = materialize(keyed.groupBy("class").agg(F.min(F.struct("doc_id", "text")).alias("h")).select("class", F.col("h.doc_id").alias("doc_id"), F.col("h.text").alias("text")))
     members = keyed.select("class", F.col("doc_id").alias("b")).join(heads.select("class", F.col("doc_id").alias("a")), "class").filter("a < b").select("a", "b", F.lit(1.0).alias("jaccard"))
-    words = F.filter(F.split("text", "\\s+"), lambda w: w != "")
     five = F.when(F.size("w") < 5, F.array(F.concat_ws(" ", "w"))).otherwise(F.transform(F.sequence(F.lit(1), F.size("w") - 4), lambda i: F.concat_ws(" ", F.slice("w", i, F.lit(5)))))
-    sets = materialize(heads.withColumn("w", words).select("doc_id", F.array_distinct(F.transform(five, lambda x: F.xxhash64(x))).alias("s")))
+    sets = materialize(heads.withColumn("w", F.split("text", " ")).select("doc_id", F.array_distinct(F.transform(five, lambda x: F.xxhash64(x))).alias("s")))
     regs = build.row_of(sets.select("doc_id", F.explode("s").alias("id")), ["id"], SketchSpec(m=64), ["doc_id"])
     near = pairs(regs, "doc_id", min_matches=20).select("a", "b")
     both = near.join(sets.select(F.col("doc_id").alias("a"), F.col("s").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("s").alias("y")), "b")

@@ -117,13 +117,15 @@ def test_document_pairs_by_brute_force(spark):
 
     docs = [(r["doc_id"], r["text"] or "") for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").collect()]
 
-    def shingles(text):
-        w = text.split()
-        return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) >= 5 else {tuple(w)}
+    def words(text):
+        return tuple(text.encode().lower().split())  # bytes: only ASCII counts
+
+    def shingles(w):
+        return {w[i : i + 5] for i in range(max(1, len(w) - 4))}
 
     first = {}
     for i, t in sorted(docs):
-        first.setdefault(t, i)
-    sets = {i: shingles(t) for t, i in first.items()}
-    want = {(first[t], i) for i, t in docs if first[t] != i} | {(a, b) for a in sets for b in sets if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+        first.setdefault(words(t), i)
+    sets = {i: shingles(w) for w, i in first.items()}
+    want = {(first[words(t)], i) for i, t in docs if first[words(t)] != i} | {(a, b) for a in sets for b in sets if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
     assert {(r["a"], r["b"]) for r in QUERIES["doc_pairs_jaccard_verified"](spark, "/root/testdata/sf0.001").collect()} == want

@@ -8,8 +8,9 @@ Words of a template that stands twice in a text are not unique there.  So unless
 template's length wide are aligned as well, around each place of the words that the text has least often; there are so many of
 these words that a copy of enough coverage must hold one.  The best of all alignments counts.
 
-Only words of the template can match, so the other words of a text are set aside first; a template of which a text
-lacks so many words that it cannot reach the threshold is skipped.  Neither changes a result.
+Only words of the template can match, so the other words of a text are set aside first: gaps end at the template's words on either side,
+whatever stood between them, and coverage can be higher than with the other words in place.  A template of which a text lacks so many words
+that it cannot reach the threshold is skipped, which changes no result.
 
 Defined results: null and empty texts match nothing; of several templates the one with most coverage is named, then the longer one,
 then the earlier one; a template that occurs more than once is reported once.

@@ -1,12 +1,16 @@
-"""Byte-level BPE encoding and decoding with Spark higher-order functions.
+"""Byte-level BPE encoding and decoding: ranked merges folded over the bytes of distinct words.
 
-Texts are split by the vocabulary's own pattern with a built-in expression.  Within a partition every distinct word is encoded once: an
-Arrow pass numbers the words and puts each new word, once, ahead of the texts that use it; a fold over the word's bytes merges the
-adjacent pair of lowest rank until none has a rank; a second Arrow pass strings the words' ids together for each text.  There is
-no shuffle, so no hot word, and the dictionary held by a task is bounded (``DICTIONARY``): when full, it starts anew.
+Texts are split by the vocabulary's own pattern.  Within a partition every distinct word is encoded once, by merging the adjacent pair
+of lowest rank, the leftmost of equals, until none has a rank.  There is no shuffle, so no hot word, and the dictionary held by a task
+is bounded (``DICTIONARY``): when full, it starts anew.  Decoding joins the binary pieces of the ids.
 
-Ranks are a literal map in the plan, dealt by hash into maps of a few keys, since a lookup in a map column scans its keys.  Bytes are held as characters of the same code, so pieces join as strings; decoding joins
-the pieces of the ids and turns the characters back to bytes.
+The fold has two forms with the same ids (``fold``):
+
+* ``"arrays"``: one Arrow pass; the new words of a stretch of texts are rows of byte arrays that take their merges side by side (``Merges``).
+* ``"expressions"``: Spark higher-order functions.  An Arrow pass numbers the words and puts each new word, once, ahead of the texts that
+  use it; ``aggregate`` folds the word's bytes under a literal rank map; a second Arrow pass strings the words' ids together.  Ranks are dealt by
+  hash into maps of a few keys, since a lookup in a map column scans its keys; bytes are held as characters of the same code, so pieces
+  join as strings.  Its lambdas are interpreted, which costs some ten times as much for each word.
 
 Words above ``LONG`` bytes, for which a fold is quadratic, are merged with a heap, to the same ids.
 
@@ -25,6 +29,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import regex
 import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -36,6 +41,8 @@ LONG = 400
 CHUNK = 200  # words in a dictionary row
 ABSENT = 1 << 30  # rank of a pair that no merge makes
 SEPARATOR = "Ā"
+STRETCH = 2_000_000  # characters of texts whose new words are folded together
+CELLS = 1 << 21  # bytes of words that merge side by side
 
 # The code points that count as white space in the split pattern.
 WHITE = r"\t-\r\x{20}\x{85}\x{A0}\x{1680}\x{2000}-\x{200A}\x{2028}\x{2029}\x{202F}\x{205F}\x{3000}"
@@ -174,6 +181,158 @@ def merge_long(word: bytes, ranks: dict[bytes, int]) -> list[int]:
     return [ranks[part[i]] for i in range(len(part)) if alive[i]]
 
 
+class Merges:
+    """The vocabulary as a table of pairs of ids; words merge side by side."""
+
+    def __init__(self, path: str):
+        self.ranks = load_ranks(path)
+        self.pieces = [b""] * (max(self.ranks.values()) + 1)
+        for piece, rank in self.ranks.items():
+            self.pieces[rank] = piece
+        self.decimal = [str(i).encode() for i in range(len(self.pieces))]
+        self.single = np.array([self.ranks[bytes([b])] for b in range(256)], np.int32)
+        get = self.ranks.get
+        pairs = [(left, right, rank) for piece, rank in self.ranks.items() for i in range(1, len(piece)) if (left := get(piece[:i])) is not None and (right := get(piece[i:])) is not None]
+        left, right, rank = np.array(pairs, np.int64).reshape(-1, 3).T
+        self._fill(left << 32 | right, rank.astype(np.int32))
+
+    def _slot(self, keys: np.ndarray) -> np.ndarray:
+        return ((keys * np.int64(-7046029254386353131)) >> 40) & self.mask
+
+    def _fill(self, keys: np.ndarray, ranks: np.ndarray) -> None:
+        """Open addressing at a load of a quarter at most."""
+        self.mask = (1 << max(4, (4 * len(keys)).bit_length())) - 1
+        self.keys, self.values = np.full(self.mask + 1, -1, np.int64), np.full(self.mask + 1, ABSENT, np.int32)
+        at = self._slot(keys)
+        while len(keys):
+            free = self.keys[at] == -1
+            self.keys[at[free]] = keys[free]  # of several the last stays
+            placed = self.keys[at] == keys
+            self.values[at[placed]] = ranks[placed]
+            keys, ranks, at = keys[~placed], ranks[~placed], (at[~placed] + 1) & self.mask
+
+    def of_pairs(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """Rank of each pair of ids, or ABSENT; -1 stands for no neighbour."""
+        wanted = left.astype(np.int64) << 32 | right.astype(np.int64)
+        at = self._slot(wanted)
+        found = self.keys[at]
+        out = np.where(found == wanted, self.values[at], ABSENT).astype(np.int32)
+        out[wanted < 0] = ABSENT
+        open_ = np.flatnonzero((found != wanted) & (found != -1) & (wanted >= 0))
+        while len(open_):
+            at[open_] = (at[open_] + 1) & self.mask
+            found = self.keys[at[open_]]
+            hit = found == wanted[open_]
+            out[open_[hit]] = self.values[at[open_[hit]]]
+            open_ = open_[~hit & (found != -1)]
+        return out
+
+    def _side_by_side(self, words: list[bytes]) -> list[list[int]]:
+        """Ids of words of about one length: every turn merges one pair of each word that still has one."""
+        n, lengths = len(words), np.fromiter(map(len, words), np.int64, len(words))
+        wide = int(lengths.max()) + 2  # a place without a neighbour at either end
+        ids = np.full((n, wide), -1, np.int32)
+        inside = np.arange(wide - 1)[None, :] < lengths[:, None]
+        ids[:, 1:][inside] = self.single[np.frombuffer(b"".join(words), np.uint8)]
+        ranks = self.of_pairs(ids[:, :-1].ravel(), ids[:, 1:].ravel()).reshape(n, wide - 1)
+        after = np.tile(np.arange(1, wide + 1, dtype=np.int16), (n, 1))
+        before = np.tile(np.arange(-1, wide - 1, dtype=np.int16), (n, 1))
+        row = np.arange(n)
+        while len(row):
+            i = ranks[row].argmin(axis=1)
+            low = ranks[row, i]
+            more = low < ABSENT
+            row, i, low = row[more], i[more], low[more]
+            if not len(row):
+                break
+            gone = after[row, i]
+            right, left = after[row, gone], before[row, i]
+            ids[row, i], ids[row, gone], ranks[row, gone] = low, -1, ABSENT
+            after[row, i], before[row, right] = right, i
+            ranks[row, i] = self.of_pairs(low, ids[row, right])
+            ranks[row, left] = self.of_pairs(ids[row, left], low)
+        held = ids >= 0
+        flat, ends = ids[held].tolist(), held.sum(axis=1).cumsum().tolist()
+        return [flat[a:b] for a, b in zip([0, *ends], ends)]
+
+    def encode(self, words: list[bytes]) -> list[list[int]]:
+        """Ids of each word."""
+        out: list[list[int]] = [[]] * len(words)
+        classes: dict[int, list[int]] = {}
+        for k, word in enumerate(words):
+            whole = self.ranks.get(word)
+            if whole is not None:
+                out[k] = [whole]
+            elif len(word) > LONG:
+                out[k] = merge_long(word, self.ranks)
+            elif word:
+                classes.setdefault((len(word) - 1).bit_length(), []).append(k)
+        for bits, members in classes.items():
+            block = max(1, CELLS >> bits)
+            for a in range(0, len(members), block):
+                part = members[a : a + block]
+                for k, ids in zip(part, self._side_by_side([words[k] for k in part])):
+                    out[k] = ids
+        return out
+
+    def decode(self, ids: list[int]) -> bytes:
+        """The pieces of the ids, joined."""
+        return b"".join(map(self.pieces.__getitem__, ids))
+
+
+@lru_cache(maxsize=2)
+def merges(path: str) -> Merges:
+    return Merges(path)
+
+
+def _stretches(texts: list[str]) -> Iterator[tuple[int, int]]:
+    """Bounds of runs of texts of STRETCH characters in all, or of one text."""
+    start = held = 0
+    for k, text in enumerate(texts):
+        if held and held + len(text) > STRETCH:
+            yield start, k
+            start, held = k, 0
+        held += len(text)
+    if start < len(texts):
+        yield start, len(texts)
+
+
+def _fold(path: str, pattern: str, digest: bool):
+    """Arrow pass: texts to ids and decoded bytes, or their digests; each word folded once while the dictionary holds it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, split = merges(path), regex.compile(pattern).findall
+        number: dict[str, int] = {}
+        listed: list = []
+        decoded: list[bytes] = []
+        count: list[int] = []
+        for batch in batches:
+            docs, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+            for a, b in _stretches(texts):
+                words = [split(text) for text in texts[a:b]]
+                distinct = set().union(*words)
+                new = [w for w in distinct if w not in number]
+                if number and len(number) + len(new) > DICTIONARY:
+                    number, listed, decoded, count = {}, [], [], []
+                    new = list(distinct)
+                for w, ids in zip(new, held.encode([w.encode() for w in new])):
+                    number[w] = len(count)
+                    count.append(len(ids))
+                    listed.append(b" ".join(map(held.decimal.__getitem__, ids)) if digest else ids)
+                    decoded.append(held.decode(ids))
+                rows = []
+                for doc, text in zip(docs[a:b], words):
+                    at = list(map(number.__getitem__, text))
+                    total, back, coded = sum(map(count.__getitem__, at)), b"".join(map(decoded.__getitem__, at)), map(listed.__getitem__, at)
+                    if digest:
+                        rows.append((doc, total, hashlib.sha256(b" ".join(coded)).hexdigest(), hashlib.sha256(back).hexdigest()))
+                    else:
+                        rows.append((doc, total, [i for ids in coded for i in ids], back))
+                yield _rows(rows, digest)
+
+    return run
+
+
 NUMBERED = pa.schema([("doc_id", pa.int64()), ("fresh", pa.bool_()), ("words", pa.list_(pa.string())), ("ready", pa.list_(pa.list_(pa.int32()))), ("numbers", pa.list_(pa.int32()))])
 
 
@@ -228,6 +387,12 @@ OUT = "doc_id long, n_tokens long, ids array<int>, decoded binary"
 DIGEST = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
+def _rows(rows: list[tuple], digest: bool) -> pa.RecordBatch:
+    kinds = [pa.int64(), pa.int64(), pa.string(), pa.string()] if digest else [pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.binary()]
+    names = [x.split()[0] for x in (DIGEST if digest else OUT).split(", ")]
+    return pa.record_batch([pa.array(list(x), t) for x, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
+
+
 def _assemble(digest: bool):
     """Arrow pass: what the words' ids and bytes make of each text."""
 
@@ -259,16 +424,17 @@ def _assemble(digest: bool):
                 else:
                     rows.append((docs[k], total, [x for i in got for x in listed[i]], b"".join([decoded[i] for i in got])))
             if rows:
-                c = list(zip(*rows, strict=True))
-                kinds = [pa.int64(), pa.int64(), pa.string(), pa.string()] if digest else [pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.binary()]
-                names = [x.split()[0] for x in (DIGEST if digest else OUT).split(", ")]
-                yield pa.record_batch([pa.array(list(x), t) for x, t in zip(c, kinds, strict=True)], names=names)
+                yield _rows(rows, digest)
 
     return run
 
 
-def encode_texts(df: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", digest: bool = False) -> DataFrame:
+def encode_texts(df: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", digest: bool = False, fold: str = "arrays") -> DataFrame:
     """(doc_id, n_tokens, ids, decoded) of each text; with digest, digests of ids and decoded bytes instead."""
+    if fold == "arrays":
+        return df.select(F.col(id_col).cast("long").alias("doc_id"), text_of(text_col).alias("text")).mapInArrow(_fold(path, pattern, digest), DIGEST if digest else OUT)
+    if fold != "expressions":
+        raise ValueError(f"no such fold: {fold}")
     ranks = RankMap(path)
     tokens = F.regexp_extract_all(text_of(text_col), F.lit(java_pattern(pattern)), F.lit(0))
     numbered = df.select(F.col(id_col).cast("long").alias("doc_id"), tokens.alias("tokens")).mapInArrow(_number(path), "doc_id long, fresh boolean, words array<string>, ready array<array<int>>, numbers array<int>")

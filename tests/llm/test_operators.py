@@ -431,10 +431,28 @@ def test_byte_bpe(docs, odd, none, monkeypatch):
 
     whole = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=byte_bpe.load_ranks(BYTES), special_tokens={})
     for df in (docs, odd):
-        got = byte_bpe.encode_texts(df, BYTES, _tokenizer_assets.PATTERN).collect()
         want = collections.Counter((d, tuple(whole.encode_ordinary(t)), t.encode()) for d, t in texts(df))
-        assert collections.Counter((r["doc_id"], tuple(r["ids"]), bytes(r["decoded"])) for r in got) == want
-    assert byte_bpe.encode_texts(none, BYTES, _tokenizer_assets.PATTERN).count() == 0
+        for fold in ("arrays", "expressions"):
+            got = byte_bpe.encode_texts(df, BYTES, _tokenizer_assets.PATTERN, fold=fold).collect()
+            assert collections.Counter((r["doc_id"], tuple(r["ids"]), bytes(r["decoded"])) for r in got) == want
+    for fold in ("arrays", "expressions"):
+        assert byte_bpe.encode_texts(none, BYTES, _tokenizer_assets.PATTERN, fold=fold).count() == 0
+
+
+def test_bpe_words_side_by_side(monkeypatch):
+    """Random words of all lengths and alphabets, in blocks of a few words, against tiktoken."""
+    import tiktoken
+
+    held = byte_bpe.Merges(BYTES)
+    whole = tiktoken.Encoding("own", pat_str=r"(?s).+", mergeable_ranks=held.ranks, special_tokens={})
+    rng = np.random.default_rng(2)
+    words = ["".join(rng.choice(list(alphabet), int(n))) for alphabet in ("a", "a ", "aeinrst", "é漢字я🙂 \n", "0123456789abcdef=-.") for n in rng.integers(1, 300, 150)]
+    for cells in (byte_bpe.CELLS, 1 << 10):
+        monkeypatch.setattr(byte_bpe, "CELLS", cells)
+        got = held.encode([w.encode() for w in words])
+        assert got == [whole.encode_ordinary(w) for w in words]
+        assert [held.decode(ids) for ids in got] == [w.encode() for w in words]
+    assert held.encode([]) == [] and held.encode([b""]) == [[]]
 
 
 def test_bpe_long_words_and_small_dictionary(docs, monkeypatch):
@@ -447,5 +465,7 @@ def test_bpe_long_words_and_small_dictionary(docs, monkeypatch):
         word = bytes(rng.choice(list(b"aeinrst"), n).tolist())
         assert byte_bpe.merge_long(word, ranks) == whole.encode_ordinary(word.decode())
     monkeypatch.setattr(byte_bpe, "DICTIONARY", 500)  # the dictionary starts anew again and again
-    got = byte_bpe.encode_texts(docs, BYTES, _tokenizer_assets.PATTERN, digest=True).select("doc_id", "n_tokens").collect()
-    assert {r["doc_id"]: r["n_tokens"] for r in got} == {d: len(whole.encode_ordinary(t)) for d, t in texts(docs)}
+    monkeypatch.setattr(byte_bpe, "STRETCH", 5000)
+    for fold in ("arrays", "expressions"):
+        got = byte_bpe.encode_texts(docs, BYTES, _tokenizer_assets.PATTERN, digest=True, fold=fold).select("doc_id", "n_tokens").collect()
+        assert {r["doc_id"]: r["n_tokens"] for r in got} == {d: len(whole.encode_ordinary(t)) for d, t in texts(docs)}

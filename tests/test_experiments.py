@@ -40,7 +40,7 @@ def test_shift_sweep_moves_as_published(spark):
 
 
 def test_coupled_means_are_closer(spark):
-    got = experiments.mean_sweep(spark, "normal").agg(F.avg(F.abs(F.col("coupled") - 1)), F.avg(F.abs(F.col("independent") - 1))).first()
+    got = experiments.mean_sweep(spark, SF, "normal").agg(F.avg(F.abs(F.col("coupled") - 1)), F.avg(F.abs(F.col("independent") - 1))).first()
     assert got[0] < got[1] / 2
 
 
@@ -129,3 +129,18 @@ def test_document_pairs_by_brute_force(spark):
     sets = {i: shingles(w) for w, i in first.items()}
     want = {(first[words(t)], i) for i, t in docs if first[words(t)] != i} | {(a, b) for a in sets for b in sets if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
     assert {(r["a"], r["b"]) for r in QUERIES["doc_pairs_jaccard_verified"](spark, "/root/testdata/sf0.001").collect()} == want
+
+
+def test_guards_and_carriers_come_from_tables(spark):
+    from minweave.sources import workloads
+
+    rows = {(r["source"], r["bits"]): r for r in experiments.collision_guard(spark, SF).collect()}
+    assert rows["orders", 32]["n"] == 15_000 and rows["events", 64]["n"] == 10_000 and rows["lineitem", 32]["collision"] > rows["orders", 32]["collision"]
+    laws = {}
+    for kind, name in (("normal", "lineitem"), ("uniform", "orders"), ("outlier", "events")):
+        source = workloads.carrier(spark, SF, kind)
+        assert any(f"{name}.parquet" in f for f in source.inputFiles())
+        laws[kind] = np.array([r["w"] for r in source.orderBy("r").collect()])
+        assert len(laws[kind]) == 1000
+    assert abs(laws["normal"].std() / laws["normal"].mean() - 0.1) < 0.02 and abs(laws["uniform"].std() / laws["uniform"].mean() - 1 / math.sqrt(3)) < 0.05
+    assert laws["outlier"][0] == 1000 and (laws["outlier"][1:] == 1).all()

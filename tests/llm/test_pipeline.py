@@ -50,3 +50,16 @@ def test_near_copies_of_the_pipeline_are_caught(spark):
     sets = {d: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for d, w in kept.items()}
     left = [(a, b) for a in sets for b in sets if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
     assert not left
+
+
+def test_near_dedup_goes_through_fingerprints(spark, monkeypatch):
+    """Texts whose fingerprints are within 3 bits are one group, also where their five-word sets are apart; so are both links in a row."""
+    from minweave.llm import simhash_dedup
+
+    words = [f"w{i}" for i in range(400)]
+    base = " ".join(words)
+    spread = " ".join(w if i % 5 else f"x{i}" for i, w in enumerate(words))  # no five-word shingle in common
+    fp = {base: 5, spread: 6, spread + " more": 0x0F0F0F0F0F0F0F0F}
+    monkeypatch.setattr(simhash_dedup, "fingerprints", lambda df, id_col, text_col, n: df.select("*").rdd.map(lambda r: (r[id_col], fp.get(r[text_col], 0x70F0F0F0F0F0F0F0))).toDF("doc_id long, fp long"))
+    docs = spark.createDataFrame([(1, base), (2, spread), (3, spread + " more"), (4, "something else entirely is here")], "doc_id long, text string")
+    assert {r["doc_id"] for r in corpus_pipeline.near_dedup(spark, docs, SF).collect()} == {1, 4}

@@ -10,6 +10,7 @@ Defined results: null and empty texts have only their end token; repeated rows a
 
 from __future__ import annotations
 
+import itertools
 import json
 import re
 import zlib
@@ -19,6 +20,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -27,8 +29,8 @@ from minweave.llm.common import materialize, table, text_of
 
 CAPACITY = 4096
 END = 1
-CACHE = 300_000  # words whose ids a task holds at a time, beside those of SLICE texts
-SLICE = 128
+CACHE = 300_000  # words whose ids a task holds at a time, beside those of one slice
+SLICE = 4_000_000  # characters of texts after which they are split
 LINE = 200  # words that the tokenizer takes as one text
 SEARCH_BINS = 1500  # bins in a block of the local search, which covers all underfull bins
 SEARCH_ROUNDS = 4
@@ -41,16 +43,18 @@ NUMERALS = "0-9²³¹¼½¾"
 def word_ids(tokenizer_json: str) -> Callable[[list[str]], list[bytes]]:
     """A function from texts to their ids as little-endian unsigned 32-bit integers.
 
-    Texts of Latin-1 characters and common punctuation are split here, and the tokenizer is asked once for each word, for many
-    words in a call; texts with other characters, or in which a special token may stand, go to the tokenizer whole.  Both give
-    the ids of ``encode(text, add_special_tokens=False)``.
+    Texts of Latin-1 characters and common punctuation are cut at white space in Arrow; the tokenizer's own splitting is replayed on
+    each distinct run between, and its model is asked once for each word, for many words in a call.  Texts with other characters, or in
+    which a special token may stand, go to the tokenizer whole.  Both give the ids of ``encode(text, add_special_tokens=False)``.
     """
     import os
 
-    from tokenizers import Tokenizer
+    from tokenizers import Tokenizer, pre_tokenizers
 
     os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
     tokenizer = Tokenizer.from_str(tokenizer_json)
+    model = Tokenizer(tokenizer.model)  # for words that are lower-cased and split already
+    model.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
     vocabulary = tokenizer.get_vocab()
     suffix = json.loads(tokenizer_json)["model"]["end_of_word_suffix"]
     ends = np.zeros(max(vocabulary.values()) + 1, bool)
@@ -59,13 +63,14 @@ def word_ids(tokenizer_json: str) -> Callable[[list[str]], list[bytes]]:
     plain = re.compile("[\t-\r -~¡-ÿ–—‘’“”…€]*").fullmatch
     split = re.compile(f"[{LETTERS}]+|'(?:s|t|re|ve|m|ll|d)|[{NUMERALS}]|[^\t-\r {LETTERS}{NUMERALS}]+").findall
     held: dict[str, bytes] = {}
+    again: set[str] = set()  # words met in more than one slice
 
     def exact(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def learn(words: list[str]) -> None:
         lines = [words[at : at + LINE] for at in range(0, len(words), LINE)]
-        for line, got in zip(lines, tokenizer.encode_batch_fast([" ".join(x) for x in lines], add_special_tokens=False), strict=True):
+        for line, got in zip(lines, model.encode_batch_fast([" ".join(x) for x in lines], add_special_tokens=False), strict=True):
             found = np.array(got.ids, "<u4")
             cuts = (np.flatnonzero(ends[found]) + 1).tolist()
             if len(cuts) != len(line):  # not one end for each word
@@ -74,18 +79,40 @@ def word_ids(tokenizer_json: str) -> Callable[[list[str]], list[bytes]]:
             raw = found.tobytes()
             held.update((word, raw[4 * low : 4 * high]) for word, low, high in zip(line, [0, *cuts[:-1]], cuts, strict=True))
 
-    def some(texts: list[str]) -> list[bytes]:
-        words = [split(x.lower()) if plain(x) and not special(x) else None for x in texts]
-        own = set().union(*[w for w in words if w])
-        new = own - held.keys()
-        if len(held) + len(new) > CACHE:
+    def know(words: set[str]) -> None:
+        again.update(words.intersection(held))
+        if len(held) + len(words) > CACHE:
+            kept = {word: held[word] for word in again} if len(again) <= CACHE // 2 else {}
             held.clear()
-            new = own
-        learn(list(new))
-        return [exact(x) if w is None else b"".join(map(held.__getitem__, w)) for x, w in zip(texts, words, strict=True)]
+            again.clear()
+            held.update(kept)
+        learn(list(words.difference(held)))
+
+    def some(texts: list[str]) -> list[bytes]:
+        easy = [bool(plain(x)) and not special(x) for x in texts]
+        cut = pc.ascii_split_whitespace(pc.utf8_lower(pa.array([x for x, e in zip(texts, easy, strict=True) if e], pa.large_string())))
+        coded = cut.flatten().dictionary_encode()
+        words = [(run,) if run.isalpha() else split(run) for run in coded.dictionary.to_numpy(zero_copy_only=False)]
+        know(set(itertools.chain.from_iterable(words)))
+        each = [held[own[0]] if len(own) == 1 else b"".join(map(held.__getitem__, own)) for own in words]
+        sizes = np.array(list(map(len, each)), np.int64) // 4
+        which = coded.indices.to_numpy()
+        lengths = sizes[which]
+        stops = np.concatenate([[0], np.cumsum(lengths)])
+        first = (np.cumsum(sizes) - sizes)[which] - stops[:-1]
+        raw = np.frombuffer(b"".join(each), "<u4")[np.repeat(first, lengths) + np.arange(stops[-1])].tobytes()
+        bounds = (4 * stops[cut.offsets.to_numpy()]).tolist()
+        own = iter(zip(bounds[:-1], bounds[1:], strict=True))
+        return [raw[slice(*next(own))] if e else exact(x) for x, e in zip(texts, easy, strict=True)]
 
     def ids(texts: list[str]) -> list[bytes]:
-        return [out for at in range(0, len(texts), SLICE) for out in some(texts[at : at + SLICE])]
+        sliced, at, size = [], 0, 0
+        for to, text in enumerate(texts, 1):
+            size += len(text)
+            if size >= SLICE or to == len(texts):
+                sliced += some(texts[at:to])
+                at, size = to, 0
+        return sliced
 
     return ids
 

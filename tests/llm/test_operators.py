@@ -228,6 +228,33 @@ def test_ids_are_the_tokenizers(docs):
     assert ids(every) == [np.array(t.encode(x, add_special_tokens=False).ids, "<u4").tobytes() for x in every]
 
 
+def test_ids_when_words_are_dropped_and_with_little_work(monkeypatch):
+    import time
+
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(WORDS)
+    with open(WORDS, encoding="utf-8") as f:
+        content = f.read()
+    words = [f"w{'abcdefghij'[k % 10]}{'klmnopqrst'[k // 10 % 10]}{'uvwxyzéèàç'[k // 100]}" for k in range(1000)]
+    some = [" ".join(words[k * 7 % 1000 : k * 7 % 1000 + 40]).replace("wa", "It's, WA") for k in range(300)] + ["日本", "x<|endoftext|>"]
+    with monkeypatch.context() as m:
+        m.setattr(packing, "CACHE", 100)
+        m.setattr(packing, "SLICE", 500)
+        assert packing.word_ids(content)(some) == [np.array(t.encode(x, add_special_tokens=False).ids, "<u4").tobytes() for x in some]
+    # once words are known, less work than one pass of a pattern over all texts
+    many = some[:300] * 40
+    ids, pattern = packing.word_ids(content), re.compile(f"[{packing.LETTERS}]+|'(?:s|t|re|ve|m|ll|d)|[{packing.NUMERALS}]|[^\\s{packing.LETTERS}{packing.NUMERALS}]+")
+    ids(many)
+
+    def seconds(run):
+        began = time.process_time()
+        run()
+        return time.process_time() - began
+
+    assert min(seconds(lambda: ids(many)) for _ in range(3)) < min(seconds(lambda: [pattern.findall(x.lower()) for x in many]) for _ in range(3))
+
+
 def test_pieces_hold_the_ids(spark, docs, odd):
     from tokenizers import Tokenizer
 

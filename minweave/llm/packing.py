@@ -30,8 +30,9 @@ from minweave.llm.common import materialize, table, text_of
 CAPACITY = 4096
 END = 1
 CACHE = 300_000  # words whose ids a task holds at a time, beside those of one slice
-SLICE = 4_000_000  # characters of texts after which they are split
+SLICE = 2_000_000  # characters of texts after which they are split
 LINE = 200  # words that the tokenizer takes as one text
+LEARN = 10_000  # words for which the tokenizer is asked in one call
 SEARCH_BINS = 1500  # bins in a block of the local search, which covers all underfull bins
 SEARCH_ROUNDS = 4
 
@@ -86,7 +87,9 @@ def word_ids(tokenizer_json: str) -> Callable[[list[str]], list[bytes]]:
             held.clear()
             again.clear()
             held.update(kept)
-        learn(list(words.difference(held)))
+        new = list(words.difference(held))
+        for at in range(0, len(new), LEARN):
+            learn(new[at : at + LEARN])
 
     def some(texts: list[str]) -> list[bytes]:
         easy = [bool(plain(x)) and not special(x) for x in texts]

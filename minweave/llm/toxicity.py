@@ -17,6 +17,8 @@ training id the one whose text is smallest by its hash is learnt from.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import re
 from collections import Counter
 from collections.abc import Iterator
@@ -33,6 +35,8 @@ SAMPLE = 5000  # labelled rows in the training sample, at most
 POOL = 2000  # rows without labels in the training sample, at most
 FEATURES = 1500  # words and beginnings the classifier weighs
 THRESHOLD = 0.3
+SLOTS = 1 << 22  # of hashes, in which a training's features are counted first
+ROWS = 500  # training rows whose features are weighed at once
 LEARNED_VOTERS = 8
 STEMS = (4, 5, 6)  # lengths of word beginnings
 
@@ -172,34 +176,40 @@ def make_voters(texts: list[str], y: np.ndarray) -> Voters:
 def train(texts: list[str], y: np.ndarray, voters: Voters, model: LabelModel) -> Scorer:
     """The classifier of the posteriors of all texts, calibrated on the first of them, whose labels y holds.
 
-    Features are made twice rather than held, so memory stays small.
+    Features are made twice rather than held, so memory stays small: first they are counted by ``SLOTS`` slots of their hashes, and only those
+    whose slot has three are then named, held as numbers and counted each; the rare ones among them go.
     """
-    seen: Counter = Counter()
+    filled = np.zeros(SLOTS, np.int32)
     for text in texts:
-        seen.update(features_of(text))
-    number = {f: k for k, f in enumerate(f for f, n in seen.items() if n >= 3)}
-    del seen
+        np.add.at(filled, np.fromiter(map(hash, features_of(text)), np.int64) & SLOTS - 1, 1)
+    often = filled >= 3
+    del filled
+    number: dict[str, int] = {}
     votes = np.zeros((len(texts), model.m), np.int8)
     held: list[np.ndarray] = []
     for i, text in enumerate(texts):
         features = features_of(text)
         votes[i] = voters.votes(text, features)
-        held.append(np.array(sorted(number[f] for f in features if f in number), np.int64))
+        named = list(features)
+        kept = np.flatnonzero(often[np.fromiter(map(hash, named), np.int64) & SLOTS - 1])
+        held.append(np.sort(np.array([number.setdefault(named[k], len(number)) for k in kept], np.int32)))
     post = model.posterior(votes)
     # features by how far the posteriors set them apart
     base = float(post.mean()) if len(post) else 0.1
-    every = np.concatenate(held) if held else np.zeros(0, np.int64)
-    n = np.bincount(every, minlength=len(number)).astype(float)
-    mass = np.bincount(every, np.repeat(post, [len(h) for h in held]), len(number))
+    n, mass = np.zeros(len(number)), np.zeros(len(number))
+    for h, p in zip(held, post, strict=True):
+        n[h] += 1  # a text has each feature once
+        mass[h] += p
     apart = np.abs(mass - base * n) / np.sqrt(np.maximum(n, 1) * max(base * (1 - base), 1e-6))
     names = list(number)
-    chosen = sorted(range(len(names)), key=lambda k: (-apart[k], names[k]))[:FEATURES]
+    chosen = sorted(np.flatnonzero(n >= 3).tolist(), key=lambda k: (-apart[k], names[k]))[:FEATURES]
     place = np.full(len(names), -1)
     place[chosen] = np.arange(len(chosen))
     x = np.zeros((len(texts), len(chosen)), np.float32)
     for i, h in enumerate(held):
         at = place[h]
         x[i, at[at >= 0]] = 1
+    del held
     w, b = fit_logistic(x, post.astype(np.float32), ridge=0.1, steps=400)
     # words of the lexicons that the sample never shows still count
     weights = {names[k]: float(v) for k, v in zip(chosen, w, strict=True)}
@@ -208,7 +218,8 @@ def train(texts: list[str], y: np.ndarray, voters: Voters, model: LabelModel) ->
         for word in words.split():
             weights.setdefault(word, strongest)
     known = len(y)
-    slope, offset = fit_platt(x[:known].astype(np.float64) @ w + b, y) if known else (1.0, 0.0)
+    totals = [x[at : min(at + ROWS, known)].astype(np.float64) @ w for at in range(0, known, ROWS)]
+    slope, offset = fit_platt(np.concatenate(totals) + b, y) if known else (1.0, 0.0)
     return Scorer(weights, float(b), max(slope, 1e-3), offset)
 
 
@@ -243,13 +254,23 @@ def pattern_counts(docs: DataFrame, voters: Voters) -> tuple[np.ndarray, np.ndar
     return votes, np.array([r["n"] for r in rows], np.float64)
 
 
+def give_back() -> None:
+    """What this process has freed goes back to the system, where its C library can do that."""
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def fitted(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Scorer:
     """The scorer that all documents' votes and the bounded samples give."""
     rows = training_rows(docs, labels, sample)
     y = np.array([r["y"] for r in rows if r["y"] is not None])
     texts = [r["text"] for r in rows]
+    del rows
     voters = make_voters(texts[: len(y)], y)
-    return train(texts, y, voters, LabelModel(*pattern_counts(docs, voters)))
+    scorer = train(texts, y, voters, LabelModel(*pattern_counts(docs, voters)))
+    del texts
+    give_back()
+    return scorer
 
 
 def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:

@@ -213,10 +213,11 @@ def test_license_scan(spark, docs, odd, none):
     assert license_scan.scan(odd).count() == odd.count() and license_scan.scan(none).count() == 0
 
 
-def test_toxicity_training_stays_small():
+def test_toxicity_training_stays_small(monkeypatch):
     """The driver names features that three rows share, not all features of all rows."""
     import tracemalloc
 
+    monkeypatch.setattr(toxicity, "SLOTS", 1 << 20, raising=False)
     letters = str.maketrans("0123456789", "qwertyuiop")
     rare = [" ".join(f"{'toxic' if k % 5 == 0 else 'calm'} {(k * 300 + j) * 7919 % 999983:06d}abc".translate(letters) for j in range(300)) for k in range(400)]
     y = np.array([float(k % 5 == 0) for k in range(400)])
@@ -227,7 +228,7 @@ def test_toxicity_training_stays_small():
     scorer = toxicity.train(rare, y, voters, model)
     peak = tracemalloc.get_traced_memory()[1]
     tracemalloc.stop()
-    assert peak < 40e6
+    assert peak < 18e6
     assert scorer.score("toxic words") > scorer.score("calm words")
 
 
